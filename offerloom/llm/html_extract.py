@@ -66,7 +66,7 @@ def parse(page: str) -> Iterator[tuple[str, str, tuple]]:
             inside = any(n in MAIN for n, _ in stack)
             names = {name} if name not in LOOSE else set()
             for a, b, c in NAMED.findall(m[4]):
-                names.update(PART.findall((a or b or c).lower()))
+                names.update("." + p for p in PART.findall((a or b or c).lower()))
             if name not in LOOSE or names:
                 if not (name in INLINE and not names):
                     stack.append((name, frozenset(("in:" if inside else "") + n for n in names)))
@@ -85,14 +85,14 @@ def fit(pages=LABELLED, smooth: float = 0.25) -> tuple[dict[str, float], dict[st
                 main = "*" in around
                 n = len(value.split())
                 # Words of foreign elements inside the main text are no main text.
-                foreign = main and any(f.startswith("in:") and f[3:] in FOREIGN for f in around) or main and bool(FOREIGN.intersection(around))
+                foreign = main and any(plain(f) in FOREIGN for f in around)
                 for f in set(around) - {"*"}:
                     word[main and not foreign][f] += n
             else:
                 tag[main][value] += 1
     odds = lambda c, f: math.log((c[True][f] + smooth) / (c[False][f] + smooth))
     cost = {t: 0.02 + max(0.0, -odds(tag, t)) for t in {*tag[True], *tag[False]}}
-    return {f: odds(word, f) for f in {*word[True], *word[False]} if f not in ("div", "section", "in:div", "in:section", "body", "html")}, cost
+    return {f: odds(word, f) for f in {*word[True], *word[False]} if plain(f) not in NEUTRAL}, cost
 
 
 #: Names of elements whose words the labels count as foreign wherever they stand.
@@ -100,6 +100,15 @@ FOREIGN = frozenset("ad ads advert banner aside form newsletter signup subscribe
 _weights: list = []
 
 
+#: Elements that hold main text and anything else alike.
+NEUTRAL = frozenset("div section body html ul ol dl table center figure figcaption details".split())
+
+
+def plain(feature: str) -> str:
+    """The name in a feature: ``in:`` marks elements inside the main text, a dot names of classes, ids and roles."""
+    return feature.removeprefix("in:").removeprefix(".")
+
+
 def weights() -> tuple[dict[str, float], dict[str, float]]:
     if not _weights:
         _weights.append(fit())
@@ -108,7 +117,7 @@ def weights() -> tuple[dict[str, float], dict[str, float]]:
 
 def score_of(around: tuple, weight: dict[str, float]) -> float:
     """1 for a word that nothing speaks against, else what speaks most against it."""
-    least = min((weight.get(f, weight.get(f[3:], 0.0) if f.startswith("in:") and f[3:] in FOREIGN else 0.0) for f in around), default=0.0)
+    least = min((weight.get(f, weight.get(f.removeprefix("in:"), 0.0) if plain(f) in FOREIGN else 0.0) for f in around), default=0.0)
     return 1.0 if least > -0.5 else min(least, -0.5)
 
 
