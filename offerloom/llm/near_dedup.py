@@ -8,9 +8,10 @@ counted over whole signatures, pairs above the match threshold are compared on t
 
 Documents with equal sets are one class from the start. Within a posting list each class is first
 compared with the list's smallest member; only classes that are then still in different components
-are compared with each other, so a group of copies costs its size, not its square.
+are compared with each other, and of those only such as have enough shingles that another of them has: a copy
+with too many words of its own is in no link. So a group of copies costs its size, not its square.
 
-Chance of missing a pair at similarity 0.8 with 48 coordinates and 20 collisions: below 1e-7.
+Chance of missing a pair at similarity 0.8 with 48 coordinates and 24 collisions: below 1e-6.
 
 Defined cases: null or blank texts have empty sets and are linked with nothing; a text with fewer
 words than a shingle is one shingle; rows that repeat an id share its component; a row with a null
@@ -27,13 +28,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .batches import runs
+from .batches import listed, runs
 from .components import components
 from .stage import has, ready, settle
 from .words import BASE, mix, shingle_sets
 
 COORDINATES = 48
-LEAST = 20
+LEAST = 24
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, signature array<long>"
 LINKED = "a long, b long"
 
@@ -72,31 +73,27 @@ def mix1(x: np.ndarray) -> np.ndarray:
     return x * np.uint64(0xFF51AFD7ED558CCD)
 
 
-def set_bytes(k: int):
+def whole_sets(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, texts in runs(batches):
-            sets = [s.tobytes() for s in shingle_sets(texts, k)]
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id").cast(pa.int64()), pa.array(sets, type=pa.binary())], ["doc_id", "shingles"])
+            sets = listed([x.view(np.int64) for x in shingle_sets(texts, k)], pa.int64())
+            yield pa.RecordBatch.from_arrays([rows.column("doc_id").cast(pa.int64()), sets], ["doc_id", "shingles"])
 
     return run
 
 
-def confirmed(similarity: int, least: int):
-    """Pairs whose signatures collide often enough and whose full sets are similar enough."""
+def confirmed(similarity: int):
+    """Pairs whose full sets are similar enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
-            for i, (sa, sb, xa, xb) in enumerate(zip(*(batch.column(c) for c in ("sig_a", "sig_b", "set_a", "set_b")), strict=True)):
-                if sum(x == y for x, y in zip(sa.as_py(), sb.as_py(), strict=True)) < least:
-                    continue
-                x, y = (np.frombuffer(v.as_buffer(), dtype=np.uint64) for v in (xa, xb))
-                if 100 * min(len(x), len(y)) < similarity * max(len(x), len(y)):
-                    continue
-                common = len(x) + len(y) - len(np.union1d(x, y))
+            for i in range(batch.num_rows):
+                x, y = (batch.column(c)[i].values.to_numpy() for c in ("set_a", "set_b"))
+                common = len(np.intersect1d(x, y, assume_unique=True))
                 if 100 * common >= similarity * (len(x) + len(y) - common):
                     keep.append(i)
-            yield pa.RecordBatch.from_arrays([batch.column("a").take(pa.array(keep, pa.int64())), batch.column("b").take(pa.array(keep, pa.int64()))], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([batch.column(c).take(pa.array(keep, pa.int64())) for c in ("a", "b")], ["a", "b"])
 
     return run
 
@@ -126,23 +123,29 @@ def links(docs: DataFrame, classes: DataFrame, k: int, similarity: int, coordina
     near = settle(stars, "pairs")
     wanted = placed.select(F.col("member").alias("doc_id")).distinct()
     text_of = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    full = text_of.mapInArrow(set_bytes(k), "doc_id long, shingles binary").withColumnRenamed("doc_id", "member")
+    full = text_of.mapInArrow(whole_sets(k), "doc_id long, shingles array<long>").withColumnRenamed("doc_id", "member")
     known = settle(full.join(classes.select("member", "signature"), "member"), "sets")
 
     def confirm(pairs: DataFrame) -> DataFrame:
         a = known.select(F.col("member").alias("a"), F.col("signature").alias("sig_a"), F.col("shingles").alias("set_a"))
         b = known.select(F.col("member").alias("b"), F.col("signature").alias("sig_b"), F.col("shingles").alias("set_b"))
         same = F.size(F.filter(F.arrays_zip("sig_a", "sig_b"), lambda z: z["sig_a"] == z["sig_b"]))
-        return pairs.join(a, "a").join(b, "b").where(same >= least).mapInArrow(confirmed(similarity, least), LINKED)
+        return pairs.join(a, "a").join(b, "b").where(same >= least).mapInArrow(confirmed(similarity), LINKED)
 
     first = settle(confirm(near), "confirmed")
     joined = components(first)
     longer = placed.where("length > 2").join(joined, F.col("member") == F.col("node"), "left").select("value", "member", "n_shingles", F.coalesce("component", "member").alias("part"))
     open_lists = longer.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
     left = settle(longer.join(open_lists, "value", "left_semi"), "open")
-    x = left.select("value", F.col("member").alias("a"), F.col("part").alias("pa"), F.col("n_shingles").alias("na"))
-    y = left.select("value", F.col("member").alias("b"), F.col("part").alias("pb"), F.col("n_shingles").alias("nb"))
-    size_fits = F.lit(100) * F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb")
+    # No other set of an open list holds a shingle that only one of them has, so it is in no intersection.
+    members = left.select("member").distinct()
+    shingles = known.join(members, "member", "left_semi").select("member", F.explode("shingles").alias("shingle"))
+    alone = shingles.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("member").alias("own")).where("often = 1").groupBy("own").agg(F.count(F.lit(1)).alias("alone"))
+    may = left.join(alone, F.col("member") == F.col("own"), "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0))).where(100 * F.col("shared") >= similarity * F.col("n_shingles"))
+    may = settle(may.select("value", "member", "n_shingles", "part", "shared"), "open")
+    x = may.select("value", F.col("member").alias("a"), F.col("part").alias("pa"), F.col("n_shingles").alias("na"), F.col("shared").alias("sa"))
+    y = may.select("value", F.col("member").alias("b"), F.col("part").alias("pb"), F.col("n_shingles").alias("nb"), F.col("shared").alias("sb"))
+    size_fits = (F.lit(100) * F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb")) & ((100 + similarity) * F.least("sa", "sb") >= similarity * (F.col("na") + F.col("nb")))
     across = x.join(y, "value").where((F.col("a") < F.col("b")) & (F.col("pa") != F.col("pb")) & size_fits).select("a", "b").distinct()
     rest = across.join(near, ["a", "b"], "left_anti")
     return first.unionAll(settle(confirm(rest), "confirmed"))
