@@ -35,6 +35,8 @@ from .words import BASE, mix, shingle_sets
 
 COORDINATES = 48
 LEAST = 24
+#: Times that sets without enough shared shingles are looked for.
+ROUNDS = 3
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, signature array<long>"
 LINKED = "a long, b long"
 
@@ -137,12 +139,16 @@ def links(docs: DataFrame, classes: DataFrame, k: int, similarity: int, coordina
     longer = placed.where("length > 2").join(joined, F.col("member") == F.col("node"), "left").select("value", "member", "n_shingles", F.coalesce("component", "member").alias("part"))
     open_lists = longer.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
     left = settle(longer.join(open_lists, "value", "left_semi"), "open")
-    # No other set of an open list holds a shingle that only one of them has, so it is in no intersection.
-    members = left.select("member").distinct()
-    shingles = known.join(members, "member", "left_semi").select("member", F.explode("shingles").alias("shingle"))
-    alone = shingles.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("member").alias("own")).where("often = 1").groupBy("own").agg(F.count(F.lit(1)).alias("alone"))
-    may = left.join(alone, F.col("member") == F.col("own"), "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0))).where(100 * F.col("shared") >= similarity * F.col("n_shingles"))
-    may = settle(may.select("value", "member", "n_shingles", "part", "shared"), "open")
+    # A shingle that only one set of the open lists has is in no intersection; sets without enough others go, which leaves more such shingles.
+    may = left
+    for _ in range(ROUNDS):
+        members = may.select("member").distinct()
+        shingles = known.join(members, "member", "left_semi").select("member", F.explode("shingles").alias("shingle"))
+        alone = shingles.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("member").alias("own")).where("often = 1").groupBy("own").agg(F.count(F.lit(1)).alias("alone"))
+        counted = may.drop("shared").join(alone, F.col("member") == F.col("own"), "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0)))
+        able = counted.where(100 * F.col("shared") >= similarity * F.col("n_shingles"))
+        mixed = able.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
+        may = settle(able.join(mixed, "value", "left_semi").select("value", "member", "n_shingles", "part", "shared"), "open")
     x = may.select("value", F.col("member").alias("a"), F.col("part").alias("pa"), F.col("n_shingles").alias("na"), F.col("shared").alias("sa"))
     y = may.select("value", F.col("member").alias("b"), F.col("part").alias("pb"), F.col("n_shingles").alias("nb"), F.col("shared").alias("sb"))
     size_fits = (F.lit(100) * F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb")) & ((100 + similarity) * F.least("sa", "sb") >= similarity * (F.col("na") + F.col("nb")))
