@@ -278,7 +278,7 @@ def clean_manufacturers(spark, sf_dir):
     return o.groupBy("v", "method").agg(F.count(L(1)).alias("n"), F.count_if(C("manufacturer") == C("true_maker")).alias("n_right"))
 
 
-@query(f"{OFFERS} SELECT v, count(*) AS n, count(*) AS n_right FROM offers WHERE v IN (0, 11) GROUP BY 1")
+@query(f"{OFFERS}, m AS (SELECT DISTINCT true_maker AS m FROM offers UNION SELECT unnest({list(MAKERS)})), t AS (SELECT v, true_maker, coalesce(list_filter({LOW.format('title')}, lambda x: x IN {tuple(x.lower() for x in MAKERS)})[1], list_filter({LOW.format('description')}, lambda x: x IN {tuple(x.lower() for x in MAKERS)})[1]) AS got FROM offers WHERE v IN (0, 11)) SELECT v, count(*) AS n, count(*) FILTER (got = lower(true_maker)) AS n_right FROM t GROUP BY 1")
 def fill_manufacturer(spark, sf_dir):
     o = derive_offers(spark, sf_dir).where("v IN (0, 11)").withColumn("manufacturer", C("manufacturer_raw"))
     done = prepare.fill_manufacturer(o, dictionary(spark))
