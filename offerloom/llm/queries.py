@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, html_extract, near_dedup, packing, quality_model, quality_rules, sharding, suffix_dedup, token_counts, token_store
+from . import decontaminate, html_extract, near_dedup, packing, quality_model, quality_rules, sharding, suffix_dedup, token_counts, token_store, twins
 from .stage import table
 
 
@@ -60,4 +60,4 @@ QUERIES = {
     "op6_quality_model": op6_quality_model,
     "op9_html_extract": op9_html_extract,
 }
-SQL: dict[str, str] = {}
+SQL = twins.SQL
