@@ -332,10 +332,10 @@ def remove(docs: DataFrame, span: int = SPAN, text_out: bool = True, **how) -> D
 
 def clean(docs: DataFrame, span: int = SPAN) -> DataFrame:
     """Documents with the repeated bytes cut out of ``text`` (and ``n_chars``, if there, counted again); none is dropped."""
-    clash = [c for c in docs.columns if c in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text", "spans")]
-    out = remove(docs.drop(*clash), span)
-    new = {"text": F.col("kept_text"), "n_chars": F.length("kept_text").cast("long")}
-    return out.select(*(new[c].alias(c) if c in new else c for c in docs.columns if c not in clash))
+    ours = ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text", "spans", "_d", "_k")
+    out = remove(docs.withColumnsRenamed({c: f"_own_{c}" for c in docs.columns if c in ours}), span)
+    new = {"text": F.col("kept_text"), "n_chars": F.length("kept_text").cast("long")} | {c: F.col(f"_own_{c}") for c in docs.columns if c in ours}
+    return out.select(*(new.get(c, F.col(c)).alias(c) for c in docs.columns))
 
 
 def digest(docs: DataFrame) -> DataFrame:
