@@ -96,6 +96,16 @@ def placed(span: int):
     return run
 
 
+def packed_codes(codes: np.ndarray) -> np.ndarray:
+    """Seven codes from each place on in a word."""
+    n = len(codes)
+    packed = np.zeros(n, dtype=np.int64)
+    for j in range(7):
+        packed <<= 9
+        packed[: n - j] |= codes[j:]
+    return packed
+
+
 def suffix_order(codes: np.ndarray) -> np.ndarray:
     """Suffix array of codes 0..256, by Larsson-Sadakane refinement.
 
@@ -103,11 +113,8 @@ def suffix_order(codes: np.ndarray) -> np.ndarray:
     sorted again, by the rank of the suffix as many codes on as are settled, which doubles each time.
     """
     n = len(codes)
-    packed = np.zeros(n, dtype=np.int64)
-    for j in range(7):
-        packed <<= 9
-        packed[: n - j] |= codes[j:]
-    order = np.argsort(packed, kind="stable")
+    packed = packed_codes(codes)
+    order = np.argsort(packed)
     step = np.concatenate([[True], np.diff(packed[order]) != 0])
     heads = np.flatnonzero(step)
     rank = np.empty(n + 1, dtype=np.int64)
@@ -121,7 +128,7 @@ def suffix_order(codes: np.ndarray) -> np.ndarray:
             break
         here = order[tied]
         key = rank[here] * (n + 2) + rank[np.minimum(here + done, n)] + 1
-        again = np.argsort(key, kind="stable")
+        again = np.argsort(key)
         here, key = here[again], key[again]
         order[tied] = here
         step = np.zeros(n, dtype=bool)
@@ -133,32 +140,38 @@ def suffix_order(codes: np.ndarray) -> np.ndarray:
     return order
 
 
-def common_prefixes(codes: np.ndarray, order: np.ndarray, start: np.ndarray, size: np.ndarray, most: int) -> np.ndarray:
-    """Common prefix, up to ``most``, of every suffix with the one before it in the array.
+def long_prefixes(codes: np.ndarray, order: np.ndarray, start: np.ndarray, size: np.ndarray, most: int) -> np.ndarray:
+    """For every suffix: whether it shares ``most`` codes with the one before it in the array.
 
     Kasai's rule (a suffix shares with its predecessor at least one less than the suffix before it did)
-    runs along all strings at once, one lane a string; a prefix ends with either string.
+    runs along all strings at once, one lane a string. Prefixes grow by words of seven codes; only where
+    ``most`` is in reach single codes are looked at, so what is carried on may be a few codes too low.
     """
     n = len(codes)
+    packed = packed_codes(codes)
     before = np.full(n, -1, dtype=np.int64)
     before[order[1:]] = order[:-1]
-    out = np.zeros(n, dtype=np.int64)
+    out = np.zeros(n, dtype=bool)
     have = np.zeros(len(start), dtype=np.int64)
-    lanes = np.arange(len(start))
-    for t in range(int(size.max(initial=0))):
-        lanes = lanes[size[lanes] > t]
+    lanes = np.flatnonzero(size >= most)
+    for t in range(int(size.max(initial=0)) - most + 1):
+        lanes = lanes[size[lanes] - t >= most]  # a shorter suffix cannot share so much
         i = start[lanes] + t
         j = before[i]
         h = np.maximum(have[lanes] - 1, 0)
         go = np.flatnonzero((j >= 0) & (h < most))
         while len(go):
-            x, y = codes[i[go] + h[go]], codes[j[go] + h[go]]
-            go = go[(x == y) & (x != 0)]
+            go = go[packed[i[go] + h[go]] == packed[j[go] + h[go]]]
+            h[go] += 7
+            go = go[h[go] + 7 <= most]
+        go = np.flatnonzero((j >= 0) & (h < most) & (h + 7 > most))
+        while len(go):
+            go = go[codes[i[go] + h[go]] == codes[j[go] + h[go]]]
             h[go] += 1
             go = go[h[go] < most]
         h[j < 0] = 0
         have[lanes] = h
-        out[i] = h
+        out[i] = h >= most
     return out
 
 
@@ -174,7 +187,7 @@ def shard_matches(strings: list[bytes], anchor: np.ndarray, lead: np.ndarray, sp
     inside[start + size] = False
     codes[inside] = np.frombuffer(b"".join(strings), dtype=np.uint8).astype(np.int64) + 1
     order = suffix_order(codes)
-    shared = common_prefixes(codes, order, start, size, span)[order] >= span
+    shared = long_prefixes(codes, order, start, size, span)[order]
     alike = shared | np.append(shared[1:], False)
     at, equal = order[alike], np.cumsum(~shared)[alike]  # suffixes and the class of equal strings they are in
     lane = np.searchsorted(start, at, side="right") - 1
@@ -275,9 +288,10 @@ def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shar
     if settled is not None:
         found = found.unionAll(settled)
     often = one.where("n > 1").select("anchor", "around", F.lit(-slack).alias("a"), F.lit(span).alias("b"))
-    per_string = found.unionAll(often).groupBy("anchor", "around").agg(F.collect_set(F.struct("a", "b")).alias("r"))
-    there = mixed.join(per_string, ["anchor", "around"]).select("doc_id", "key", "at", F.explode("r").alias("r"))
-    other = there.select("doc_id", "key", F.greatest(F.col("at") + F.col("r.a"), F.lit(0)).alias("a"), (F.col("at") + F.col("r.b")).alias("b"))
+    # Every range holds the anchor, so the ranges of a string are one.
+    per_string = found.unionAll(often).groupBy("anchor", "around").agg(F.min("a").alias("a"), F.max("b").alias("b"))
+    there = mixed.join(per_string, ["anchor", "around"])
+    other = there.select("doc_id", "key", F.greatest(F.col("at") + F.col("a"), F.lit(0)).alias("a"), (F.col("at") + F.col("b")).alias("b"))
     return same.unionAll(other).groupBy("doc_id", "key").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
 
 
