@@ -21,6 +21,8 @@ from .stage import has, settle
 
 BUCKET_BYTES = 16 << 20
 OVERHEAD = 16
+#: More buckets than this are joined by a shuffle.
+BROADCAST_BUCKETS = 500_000
 
 
 def record_size(text: str = "text"):
@@ -54,6 +56,8 @@ def shard(docs: DataFrame, shards: int = 40, seed: int = 7, bucket_bytes: int =
     placed = settle(shuffled(docs, seed, bucket_bytes), "shuffled")  # the permutation is drawn once
     counts = placed.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"))
     before = counts.select(F.col("bucket").alias("_b"), (F.sum("n").over(Window.orderBy("bucket")) - F.col("n")).alias("before"))
+    if n_buckets(docs, bucket_bytes) <= BROADCAST_BUCKETS:  # two numbers a bucket
+        before = F.broadcast(before)
     number = F.col("before") + F.col("place")
     return placed.join(before, F.col("bucket") == F.col("_b")).select("record", F.pmod(number, F.lit(shards)).cast("int").alias("shard"), F.floor(number / shards).cast("long").alias("slot"))
 
