@@ -50,29 +50,33 @@ class Capacity:
 def best_fit(lengths: np.ndarray, capacity: Capacity) -> tuple[np.ndarray, np.ndarray]:
     """(sequence, offset) of every item, items taken longest first."""
     full = np.array([capacity.tokens, capacity.documents, capacity.attention], dtype=np.float64)
-    weight = np.asarray(capacity.weights)[:, None]
-    left = np.empty((3, max(len(lengths), 1)))
-    opened = 0
-    open_at = np.empty(0, dtype=np.int64)  # sequences that can still take the shortest item
+    weight = np.asarray(capacity.weights) / full**2
+    norm = capacity.choose == "norm"
     shortest = lengths.min(initial=capacity.tokens + 1)
+    left = np.empty((3, len(lengths)))  # residual capacities of open sequences, in the order they were opened
+    name = np.empty(len(lengths), dtype=np.int64)
+    n_open = n_opened = 0
     where, offset = np.empty(len(lengths), dtype=np.int64), np.empty(len(lengths), dtype=np.int64)
     for done, i in enumerate(np.argsort(-lengths, kind="stable")):
-        need = np.array([lengths[i], 1.0, float(lengths[i]) ** 2])[:, None]
-        after = left[:, open_at] - need
-        fits = np.flatnonzero((after >= 0).all(axis=0))
-        if len(fits):
-            rest = after[:, fits] / full[:, None]
-            cost = (weight * rest * rest).sum(axis=0) if capacity.choose == "norm" else (weight * (need / full[:, None]) * (rest + need / full[:, None])).sum(axis=0)
-            b = open_at[fits[np.argmin(cost)]]
-        else:
-            b = opened
-            left[:, b] = full
-            opened += 1
-            open_at = np.append(open_at, b)
-        where[i], offset[i] = b, capacity.tokens - left[0, b]
-        left[:, b] -= need[:, 0]
-        if done % 64 == 63 or left[0, b] < shortest:
-            open_at = open_at[(left[0, open_at] >= shortest) & (left[1, open_at] >= 1)]
+        need = np.array([lengths[i], 1.0, float(lengths[i]) ** 2])
+        b = n_open
+        if n_open:
+            after = left[:, :n_open] - need[:, None]
+            cost = weight @ (after * after) if norm else (weight * need) @ left[:, :n_open]
+            for rest in after:
+                cost[rest < 0] = np.inf
+            best = int(cost.argmin())
+            if cost[best] < np.inf:
+                b = best
+        if b == n_open:
+            left[:, b], name[b] = full, n_opened
+            n_open, n_opened = n_open + 1, n_opened + 1
+        where[i], offset[i] = name[b], capacity.tokens - left[0, b]
+        left[:, b] -= need
+        if done % 64 == 63:  # sequences that cannot take the shortest item close
+            stay = np.flatnonzero((left[0, :n_open] >= shortest) & (left[1, :n_open] >= 1))
+            n_open = len(stay)
+            left[:, :n_open], name[:n_open] = left[:, stay], name[stay]
     return where, offset
 
 

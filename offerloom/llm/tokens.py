@@ -9,6 +9,7 @@ regular-expression split, one dictionary look-up a pre-token and one join.
 from __future__ import annotations
 
 import re
+from array import array
 
 DEFAULT_VOCABULARY = "byte_bpe_50k.json"
 MEMORY_ENTRIES = 400_000
@@ -17,6 +18,7 @@ MEMORY_ENTRIES = 400_000
 # only on numbers that are no decimal digits and on four separators, which WIDE finds.
 FAST = re.compile(r" ?[^\W\d_]+|'(?:[stmd]|re|ve|ll)| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+").findall
 WIDE = re.compile(r"[^\W\d_a-zA-ZÀ-ɏ]|[\x1c-\x1f]").search
+WIDE_ASCII = re.compile(r"[\x1c-\x1f]").search
 
 
 def vocabulary_path(name: str = DEFAULT_VOCABULARY) -> str:
@@ -33,6 +35,20 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
+class Memory(dict):
+    """Ids by pre-token; ``make`` gives those of an unknown one, which is remembered while there is room."""
+
+    def __init__(self, make, room: int):
+        super().__init__()
+        self.make, self.room = make, room
+
+    def __missing__(self, piece: str) -> bytes:
+        ids = self.make(piece)
+        if len(self) < self.room:
+            self[piece] = ids
+        return ids
+
+
 class PieceEncoder:
     """Encodes whole texts to id bytes; ``memory`` bounds the number of remembered pre-tokens."""
 
@@ -42,30 +58,21 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path or vocabulary_path())
-        self.model = self.tokenizer.model
+        self.tokenize = self.tokenizer.model.tokenize
         self.wide_split = regex.compile(_tokenizer_assets.PATTERN).findall
         self.letters = byte_letters()
-        self.memory = memory
-        self.known: dict[str, bytes] = {}
+        self.known = Memory(self.piece, memory)
 
     def piece(self, piece: str) -> bytes:
         mapped = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
-        ids = b"".join([t.id.to_bytes(4, "little") for t in self.model.tokenize(mapped)])
-        if len(self.known) < self.memory:
-            self.known[piece] = ids
-        return ids
+        return array("I", [t.id for t in self.tokenize(mapped)]).tobytes()
 
     def encode(self, text: str | None) -> bytes:
         """Ids of a whole text as little-endian unsigned 32-bit bytes; nothing for null or empty."""
         if not text:
             return b""
-        pieces = self.wide_split(text) if WIDE(text) else FAST(text)
-        known = self.known
-        try:
-            return b"".join(map(known.__getitem__, pieces))
-        except KeyError:
-            get, new = known.get, self.piece
-            return b"".join([get(p) or new(p) for p in pieces])
+        wide = WIDE_ASCII(text) if text.isascii() else WIDE(text)
+        return b"".join(map(self.known.__getitem__, self.wide_split(text) if wide else FAST(text)))
 
 
 _encoders: dict = {}
