@@ -38,7 +38,6 @@ LEAST = 24
 #: Times that sets without enough shared shingles are looked for.
 ROUNDS = 3
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, signature array<long>"
-LINKED = "a long, b long"
 
 
 def multipliers(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -84,22 +83,6 @@ def whole_sets(k: int):
     return run
 
 
-def confirmed(similarity: int):
-    """Pairs whose full sets are similar enough."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for i in range(batch.num_rows):
-                x, y = (batch.column(c)[i].values.to_numpy() for c in ("set_a", "set_b"))
-                common = len(np.intersect1d(x, y, assume_unique=True))
-                if 100 * common >= similarity * (len(x) + len(y) - common):
-                    keep.append(i)
-            yield pa.RecordBatch.from_arrays([batch.column(c).take(pa.array(keep, pa.int64())) for c in ("a", "b")], ["a", "b"])
-
-    return run
-
-
 def signatures(docs: DataFrame, k: int = 4, coordinates: int = COORDINATES) -> DataFrame:
     """doc_id, n_shingles, a 128-bit digest of the set, signature."""
     has(docs, "doc_id", "text")
@@ -132,7 +115,8 @@ def links(docs: DataFrame, classes: DataFrame, k: int, similarity: int, coordina
         a = known.select(F.col("member").alias("a"), F.col("signature").alias("sig_a"), F.col("shingles").alias("set_a"))
         b = known.select(F.col("member").alias("b"), F.col("signature").alias("sig_b"), F.col("shingles").alias("set_b"))
         same = F.size(F.filter(F.arrays_zip("sig_a", "sig_b"), lambda z: z["sig_a"] == z["sig_b"]))
-        return pairs.join(a, "a").join(b, "b").where(same >= least).mapInArrow(confirmed(similarity), LINKED)
+        met = pairs.join(a, "a").join(b, "b").where(same >= least).select("a", "b", F.size("set_a").alias("na"), F.size("set_b").alias("nb"), F.size(F.array_intersect("set_a", "set_b")).alias("common"))
+        return met.where(F.lit(100) * F.col("common") >= similarity * (F.col("na") + F.col("nb") - F.col("common"))).select("a", "b")
 
     first = settle(confirm(near), "confirmed")
     joined = components(first)
