@@ -3,7 +3,8 @@
 Byte-level BPE never merges across pre-token borders, so a text's ids are the ids of its
 pre-tokens one after another. Every distinct pre-token is encoded by the ``tokenizers`` library
 once per worker and its ids are kept as little-endian unsigned 32-bit bytes; a text then costs one
-regular-expression split, one dictionary look-up a pre-token and one join.
+regular-expression split, one dictionary look-up a pre-token and one join. The vocabulary's added tokens,
+such as an end-of-text mark, are matched before the pre-token split; a text that holds one is encoded whole by the library.
 """
 
 from __future__ import annotations
@@ -62,6 +63,7 @@ class PieceEncoder:
         self.wide_split = regex.compile(_tokenizer_assets.PATTERN).findall
         self.letters = byte_letters()
         self.known = Memory(self.piece, memory)
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
 
     def piece(self, piece: str) -> bytes:
         mapped = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
@@ -71,6 +73,9 @@ class PieceEncoder:
         """Ids of a whole text as little-endian unsigned 32-bit bytes; nothing for null or empty."""
         if not text:
             return b""
+        for token in self.added:
+            if token in text:
+                return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
         wide = WIDE_ASCII(text) if text.isascii() else WIDE(text)
         return b"".join(map(self.known.__getitem__, self.wide_split(text) if wide else FAST(text)))
 

@@ -147,6 +147,15 @@ def test_encoder_equals_library():
         assert np.frombuffer(e.encode(t), "<u4").tolist() == e.tokenizer.encode(t, add_special_tokens=False).ids
 
 
+@pytest.mark.parametrize("text", ["end here<|endoftext|> next", "<|endoftext|>", " a  <|endoftext|><|endoftext|>\n\n漢字<|endoftext", "it's <|endof<|endoftext|>text|> 12"])
+def test_encoder_matches_added_tokens(text):
+    from offerloom.llm.tokens import PieceEncoder
+
+    e = PieceEncoder()
+    got = np.frombuffer(e.encode(text), "<u4").tolist()
+    assert got == e.tokenizer.encode(text, add_special_tokens=False).ids and 50256 in got
+
+
 def test_elias_fano():
     for v in ([0], [5, 5, 9, 1000], list(range(0, 9000, 7)), []):
         e = EliasFano.of(np.array(v, dtype=np.int64))
