@@ -603,10 +603,26 @@ def tfidf_threshold_baseline(spark, sf_dir):
 
 @query(None)
 def document_strategy_quality(spark, sf_dir):
-    """The same baseline where strings are clean: near copies of documents met through exact prefixes, by language."""
+    """The same baseline where strings are clean: all pairs of documents of one language at each threshold, near copies being true.
+
+    Pairs that share no weighted token have cosine 0 and are decided at threshold 0 only, so those are counted from block sizes.
+    """
     d = spark.read.parquet(f"{sf_dir}/documents.parquet").withColumnRenamed("doc_id", "offer_id")
-    p = matching.tfidf_cosine(near_documents(spark, sf_dir), d, "text")
-    return p.groupBy("lang").agg(F.count(L(1)).alias("n_true"), *(F.count_if(C("tfidf") >= t).alias(f"found_{int(t * 10)}") for t in GRID[1::2]))
+    langs = d.where("lang IS NOT NULL").select("offer_id", "lang")
+    w = settle(matching.tfidf_weights(d, "text").where("w > 0").join(langs, "offer_id"), "weights")
+    x, y = (w.select("lang", "token", C("offer_id").alias(f"id_{s}"), C("w").alias(f"w_{s}")) for s in "ab")
+    sims = x.join(y, ["lang", "token"]).where("id_a < id_b").groupBy("lang", "id_a", "id_b").agg(F.round(F.sum(C("w_a") * C("w_b")), 9).alias("sim"))
+    near = settle(near_documents(spark, sf_dir).select("id_a", "id_b", "lang"), "near")
+    scored = sims.where(C("sim") >= GRID[1]).join(near.withColumn("same", L(True)), ["id_a", "id_b", "lang"], "left")
+    parts = [F.struct(L(t).alias("t"), F.count_if(C("sim") >= t).alias("n_decided"), F.count_if((C("sim") >= t) & C("same")).alias("tp")) for t in GRID[1:]]
+    true = near.groupBy("lang").agg(F.count(L(1)).alias("n_reference"))
+    whole = langs.groupBy("lang").agg(evaluate.n_pairs(F.count(L(1))).alias("n_pairs")).join(true, "lang", "left").na.fill(0, ["n_reference"])
+    grid = whole.select("*", F.explode(F.array(*map(L, GRID))).alias("t"))
+    counted = scored.groupBy("lang").agg(F.array(*parts).alias("x")).select("lang", F.inline("x"))
+    both = grid.join(counted, ["lang", "t"], "left").na.fill(0, ["n_decided", "tp"])
+    first = C("t") == 0
+    full = both.withColumns({"n_decided": F.when(first, C("n_pairs")).otherwise(C("n_decided")), "tp": F.when(first, C("n_reference")).otherwise(C("tp"))})
+    return rounded(codes.with_prf(full, "tp", "n_decided", "n_reference").select("lang", "t", "tp", "n_decided", "n_reference", "p", "r", "f"), "p", "r", "f")
 
 
 @query(f"{OFFERS}, b AS (SELECT a.category, a.bundle_id = b.bundle_id AS ok FROM offers AS a JOIN offers AS b ON a.upc = b.upc AND a.offer_id < b.offer_id) SELECT category, count(*) AS n_decided, count(*) FILTER (ok) AS tp FROM b GROUP BY 1")
