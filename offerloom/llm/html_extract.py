@@ -3,7 +3,7 @@
 A page is a row of words and tags. A word scores by the elements around it and a tag costs by its name;
 both weights are log odds of standing in the main text, learned from labelled pages. One scan finds the
 contiguous part with the largest sum; from it the words of elements that are no main text, such as an
-advert inside an article, are left out.
+advert inside an article, are left out. Such an element inside a main one costs the scan nothing, whatever its length.
 
 Defined cases: null or empty html gives an empty text; html without tags is one block; unclosed and crossed
 tags close what they can; ties go to the earlier, longer region; a page without positive words is empty;
@@ -45,22 +45,30 @@ LABELLED = (
 
 
 def parse(page: str) -> Iterator[tuple[str, str, tuple]]:
-    """(kind, value, features around): kind is ``text`` (characters), ``tag`` or ``gap`` (a tag that parts blocks)."""
+    """(kind, value, features of each element around): kind is ``text`` (characters), ``tag`` or ``gap`` (a tag that parts blocks).
+
+    An element's own tags count as inside it.
+    """
     stack: list[tuple[str, frozenset]] = []
+    around: tuple | None = ()  # of the stack as it is; None once it has changed
     for m in TOKEN.finditer(page):
         name = m[3]
+        if around is None:
+            around = tuple(fs for _, fs in stack)
         if name is None:
             whole = m[0]
             if m[1] or (whole[0] == "<" and len(whole) > 1):
-                yield ("gap" if m[1] and m[1].lower() not in INLINE else "tag"), (m[1] or "comment").lower(), ()
+                yield ("gap" if m[1] and m[1].lower() not in INLINE else "tag"), (m[1] or "comment").lower(), around
             else:
-                yield "text", whole, tuple(f for _, fs in stack for f in fs)
+                yield "text", whole, around
             continue
         name = name.lower()
+        here = around
         if m[2]:
             for i in range(len(stack) - 1, -1, -1):
                 if stack[i][0] == name:
                     del stack[i:]
+                    around = None
                     break
         elif name not in VOID and not m[4].endswith("/"):
             inside = any(n in MAIN for n, _ in stack)
@@ -72,7 +80,8 @@ def parse(page: str) -> Iterator[tuple[str, str, tuple]]:
                     stack.append((name, frozenset(("in:" if inside else "") + n for n in names)))
             if "data-main" in m[4]:
                 stack[-1] = (name, stack[-1][1] | {"*"})
-        yield ("tag" if name in INLINE else "gap"), name, ()
+            here = around = tuple(fs for _, fs in stack)
+        yield ("tag" if name in INLINE else "gap"), name, here
 
 
 def fit(pages=LABELLED, smooth: float = 0.25) -> tuple[dict[str, float], dict[str, float]]:
@@ -82,11 +91,12 @@ def fit(pages=LABELLED, smooth: float = 0.25) -> tuple[dict[str, float], dict[st
         main = False
         for kind, value, around in parse(page):
             if kind == "text":
+                around = {f for fs in around for f in fs}
                 main = "*" in around
                 n = len(value.split())
                 # Words of foreign elements inside the main text are no main text.
                 foreign = main and any(plain(f) in FOREIGN for f in around)
-                for f in set(around) - {"*"}:
+                for f in around - {"*"}:
                     word[main and not foreign][f] += n
             else:
                 tag[main][value] += 1
@@ -117,27 +127,37 @@ def weights() -> tuple[dict[str, float], dict[str, float]]:
 
 def score_of(around: tuple, weight: dict[str, float]) -> float:
     """1 for a word that nothing speaks against, else what speaks most against it."""
-    least = min((weight.get(f, weight.get(f.removeprefix("in:"), 0.0) if plain(f) in FOREIGN else 0.0) for f in around), default=0.0)
+    least = min((weight.get(f, weight.get(f.removeprefix("in:"), 0.0) if plain(f) in FOREIGN else 0.0) for fs in around for f in fs), default=0.0)
     return 1.0 if least > -0.5 else min(least, -0.5)
 
 
+def held(around: tuple, weight: dict[str, float]) -> bool:
+    """Whether the outermost element that speaks against main text stands inside one that speaks for it; a page's body is none."""
+    inside = False
+    for fs in around:
+        if score_of((fs,), weight) < 0:
+            return inside
+        inside = inside or (fs.isdisjoint(("html", "body")) and any(weight.get(f, 0.0) > 0.5 or plain(f) in MAIN for f in fs))
+    return False
+
+
 def extract(page: str | None, learned=None) -> str:
     """The main text of one page."""
     if not page:
         return ""
     weight, cost = learned or weights()
-    known: dict = {}
+    known: dict = {}  # (score of a word, whether it costs nothing) by what stands around
     items: list[tuple[float, str]] = []  # (score, characters; a space where blocks part)
     bare = True
     for kind, value, around in parse(page):
+        if around not in known:
+            known[around] = score_of(around, weight), held(around, weight)
+        s, free = known[around]
         if kind == "text":
-            if around not in known:
-                known[around] = score_of(around, weight)
-            s = known[around]
-            items.append((s * len(value.split()), value if s > 0 else " "))
+            items.append((0.0 if free else s * len(value.split()), value if s > 0 else " "))
         else:
             bare = False
-            items.append((-cost.get(value, 0.1), " " if kind == "gap" else ""))
+            items.append((0.0 if free else -cost.get(value, 0.1), " " if kind == "gap" else ""))
     if bare:
         return " ".join(html.unescape(page).split())
     best = run = 0.0

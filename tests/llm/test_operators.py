@@ -171,6 +171,16 @@ def test_html(spark):
     assert [r.text for r in html_extract.digest(df).orderBy("page_id").collect()] == list(cases.values())
 
 
+@pytest.mark.parametrize("inner", ["<div class='ad'>{}</div>", "<nav><ul>{}</ul></nav>", "<aside>{}</aside>", "<form>{}</form>"])
+@pytest.mark.parametrize("main", ["<article>{}</article>", "<main>{}</main>", "<div class='content'>{}</div>"])
+def test_html_foreign_elements_inside(main, inner):
+    first, last, foreign = "long " * 100, "last " * 25, "<li><a href=x>foreign words</a></li>" * 90
+    outer = "<body class='post'><nav>{0}</nav>{1}<footer>{0}</footer>"
+    for a, b in ((first, last), ("title", first), (last, first), (first, "end")):
+        page = outer.format("home news " * 20, main.format(f"<p>{a}</p>{inner.format(foreign)}<p>{b}</p>"))
+        assert html_extract.extract(page).split() == (a + " " + b).split()
+
+
 def test_quality_model(spark):
     rows = [(i, prose(60) if i % 3 else " ".join(w + "***" for w in prose(60).split())) for i in range(300)] + [(999, None)]
     d = spark.createDataFrame(rows, "doc_id long, text string")
