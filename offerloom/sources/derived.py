@@ -1,5 +1,7 @@
 """Offers, search corpus and worked examples derived from the star schema by integer and string rules.
 
+Every listing, a part sold by a supplier, is an offer or a page of the search corpus: of each part's listings in
+their fixed order, four are offers, the next four pages, and so on.
 The rules are SQL that any engine reads alike, so that the same corpus can be had outside Spark.
 """
 
@@ -69,7 +71,7 @@ def _digits(e: str) -> str:
 
 
 def offers_sql() -> str:
-    """SQL over {part}, {lineitem}, {supplier}, {nation}: the offers, four a part."""
+    """SQL over {part}, {lineitem}, {supplier}, {nation}: the offers, from every other four of a part's listings."""
     target = "CASE WHEN v % 2 = 0 THEN tn ELSE n % 25 + 1 END"
     number = "CASE WHEN v % 2 = 0 THEN tb ELSE bundle + 40000 END"
     main_feature = f"{_text('p_size')} || 'mm ' || {_text('10 * p_size')} || 'g'"
@@ -82,7 +84,7 @@ chosen AS (
     m.bundle AS tb, m.n AS tn, noun IN {ACCESSORIES} AS accessory
   FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey
     JOIN {{nation}} AS w ON n_nationkey = s_nationkey JOIN mains AS m ON m.position = (l_partkey * 7 + l_suppkey) % m.total
-  WHERE turn <= 4),
+  WHERE (turn - 1) % 8 < 4),
 named AS (
   SELECT *, {_maker("n")} AS maker, {_code("n", "bundle")} AS code0, {target} AS t, {number} AS u,
     CASE WHEN accessory THEN {side_feature} ELSE {main_feature} END AS feature FROM chosen),
@@ -114,7 +116,7 @@ spare AS (
   SELECT p.*, l_suppkey, turn, (l_partkey * 13 + l_suppkey * 7) % 10 AS w, n_name AS market, m.bundle AS tb, m.n AS tn, noun IN {ACCESSORIES} AS accessory
   FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey
     JOIN {{nation}} AS c ON n_nationkey = s_nationkey JOIN mains AS m ON m.position = (l_partkey * 7 + l_suppkey) % m.total
-  WHERE turn BETWEEN 5 AND 8),
+  WHERE (turn - 1) % 8 >= 4),
 gone AS (SELECT DISTINCT n % 25 + 1 AS n, bundle + 40000 AS b FROM parts WHERE noun IN {ACCESSORIES})
 SELECT p_partkey * 100000 + l_suppkey AS page_id,
   CASE WHEN w = 0 THEN '' ELSE {_maker("n")} || ' ' END || CASE WHEN w = 1 THEN '' ELSE {_code("n", "bundle")} || ' ' END || adjective || ' ' || noun || ' ' || market

@@ -7,6 +7,7 @@ import pytest
 
 from offerloom.plans import workloads  # noqa: F401
 from offerloom.plans.registry import QUERIES
+from offerloom.sources.derived import derive_offers, derive_web_pages
 
 BASE = "red green blue amber violet silver".split()
 DOCS = [(1, " ".join(BASE), "en"), (2, " ".join(BASE[:5]), "en"), (3, "red stone river", "en"), (4, "cloud river mountain", "en"), (5, " ".join(BASE), "de"), (6, "red stone", "de"), (7, None, "en"), (8, "", "fr"), (9, " ".join(BASE), None)]
@@ -39,3 +40,12 @@ def test_document_strategy_quality(spark, tmp_path):
     by = {(r.lang, r.t): r for r in rows}
     assert want["en", 0.1][1] > want["en", 0.1][0] > 0 and by["en", 0.0].p == pytest.approx(1 / 10) and by["en", 0.0].r == 1
     assert by["de", 0.0].r is None and by["fr", 0.0].n_decided == 0
+
+
+def test_every_listing_is_offer_or_page(spark):
+    folder = "/root/testdata/sf0.001"
+    listed = {p * 100_000 + s for p, s in spark.read.parquet(f"{folder}/lineitem.parquet").select("l_partkey", "l_suppkey").distinct().collect()}
+    offers = [r.offer_id for r in derive_offers(spark, folder).collect()]
+    pages = [r.page_id for r in derive_web_pages(spark, folder).where("page_id > 0").collect()]
+    assert sorted(offers + pages) == sorted(listed)
+    assert len(set(Counter(i // 100_000 for i in offers).values())) > 1
