@@ -308,10 +308,11 @@ def categorize_offers(spark, sf_dir):
 
 @query(None)
 def categorize_documents(spark, sf_dir):
-    """Documents of the two quality labels, learned from half of them and judged on the other half."""
+    """Documents of the two quality labels: each half is judged by what was learned from the other, so that every labelled one is judged."""
     nb = prepare.NaiveBayesCategorizer(weights={"text": 1}, label="quality", id="doc_id")
     d = spark.read.parquet(f"{sf_dir}/documents.parquet").join(spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", C("quality").cast("string").alias("quality")), "doc_id")
-    guess = nb.transform(d.where("doc_id % 2 = 1"), settle(nb.model(d.where("doc_id % 2 = 0")), "model"))
+    halves = [d.where(F.pmod("doc_id", L(2)) == k) for k in (0, 1)]
+    guess = nb.transform(halves[1], settle(nb.model(halves[0]), "model")).unionAll(nb.transform(halves[0], settle(nb.model(halves[1]), "model")))
     return evaluate.confusion(guess.join(d, "doc_id"), "quality", "predicted")
 
 

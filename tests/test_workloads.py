@@ -49,3 +49,12 @@ def test_every_listing_is_offer_or_page(spark):
     pages = [r.page_id for r in derive_web_pages(spark, folder).where("page_id > 0").collect()]
     assert sorted(offers + pages) == sorted(listed)
     assert len(set(Counter(i // 100_000 for i in offers).values())) > 1
+
+
+def test_categorize_documents_judges_all(spark, tmp_path):
+    texts = {1: "fine clear words", 0: "spam junk noise"}
+    rows = [(i, texts[i // 2 % 2] if i > -3 else "", i // 2 % 2) for i in range(-4, 12)]
+    spark.createDataFrame(rows, "doc_id long, text string, quality int").select("doc_id", "text").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(i, q) for i, _, q in rows], "doc_id long, quality int").write.parquet(str(tmp_path / "labels.parquet"))
+    got = {(r.quality, r.predicted): r.n for r in QUERIES["categorize_documents"](spark, str(tmp_path)).collect()}
+    assert sum(got.values()) == len(rows) and got["1", "1"] + got["0", "0"] >= len(rows) - 2
