@@ -33,8 +33,8 @@ def _letter(e: str) -> str:
     return f"substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ', cast(({e}) % 26 as int) + 1, 1)"
 
 
-def _maker(n: str) -> str:
-    return f"case {n} " + " ".join(f"when {i + 1} then '{m}'" for i, m in enumerate(MAKERS)) + " end"
+def _makers() -> str:
+    return "(VALUES " + ", ".join(f"({i + 1}, '{m}')" for i, m in enumerate(MAKERS)) + ")"
 
 
 def _code(n: str, b: str) -> str:
@@ -48,64 +48,66 @@ def _code(n: str, b: str) -> str:
 
 
 def _parts(part: str) -> str:
+    """Small tables that listings are joined with: makers, bundles with every code named for them, and main bundles by position.
+
+    A bundle is a cell of brand, type, noun and tens of size, so their number is bounded whatever the table's size.
+    """
+    listed = " || ', ' || ".join(f"({_code('dn', f'(db + {k})')})" for k in range(1, 6))
     return f"""
-parts AS (
+makers AS (SELECT {_int("n")} AS n, maker FROM {_makers()} AS named(n, maker)),
+cells AS (
   SELECT p_partkey, {_int("substr(p_brand, 7)")} AS n, split_part(p_name, ' ', 1) AS adjective, split_part(p_name, ' ', 2) AS noun,
-    p_type, p_size, p_retailprice,
-    min(p_partkey) OVER (PARTITION BY p_brand, p_type, split_part(p_name, ' ', 2), {_div("p_size", 10)}) AS bundle
-  FROM {part}),
+    p_type, p_size, p_retailprice, {_div("p_size", 10)} AS tens FROM {part}),
+grid AS (SELECT n, p_type, noun, tens, min(p_partkey) AS bundle, {_int("n % 25 + 1")} AS dn, min(p_partkey) + 40000 AS db FROM cells GROUP BY n, p_type, noun, tens),
+bundles AS (
+  SELECT g.*, x.maker, {_code("g.n", "bundle")} AS code0, y.maker AS dmaker, {_code("dn", "db")} AS dcode, {listed} AS dlist
+  FROM grid AS g JOIN makers AS x ON x.n = g.n JOIN makers AS y ON y.n = dn),
 mains AS (
-  SELECT bundle, min(n) AS n, row_number() OVER (ORDER BY bundle) - 1 AS position, count(*) OVER () AS total
-  FROM parts WHERE noun NOT IN {ACCESSORIES} GROUP BY bundle),
+  SELECT maker AS tmaker, code0 AS tcode, row_number() OVER (ORDER BY bundle) - 1 AS position, count(*) OVER () AS total
+  FROM bundles WHERE noun NOT IN {ACCESSORIES}),
+parts AS (
+  SELECT p_partkey, b.n, adjective, b.noun, b.p_type, p_size, p_retailprice, bundle, maker, code0, dmaker, dcode, dlist, b.noun IN {ACCESSORIES} AS accessory
+  FROM cells AS c JOIN bundles AS b ON c.n = b.n AND c.p_type = b.p_type AND c.noun = b.noun AND c.tens = b.tens),
 listings AS (
   SELECT l_partkey, l_suppkey, row_number() OVER (PARTITION BY l_partkey ORDER BY (l_suppkey * 7919 + l_partkey * 31) % 1009, l_suppkey) AS turn
   FROM (SELECT DISTINCT l_partkey, l_suppkey FROM {{lineitem}}) AS d)"""
 
 
-def _digits(e: str) -> str:
-    """An 11-digit number with the usual check digit."""
-    s = f"lpad({_text(e)}, 11, '0')"
-    at = [f"cast(substr({s}, {i}, 1) as bigint)" for i in range(1, 12)]
+def _check_digit(body: str) -> str:
+    """The usual check digit of eleven digits."""
+    at = [f"cast(substr({body}, {i}, 1) as bigint)" for i in range(1, 12)]
     odd, even = " + ".join(at[0::2]), " + ".join(at[1::2])
-    return f"{s} || {_text(f'(10 - (3 * ({odd}) + {even}) % 10) % 10')}"
+    return _text(f"(10 - (3 * ({odd}) + {even}) % 10) % 10")
 
 
 def offers_sql() -> str:
     """SQL over {part}, {lineitem}, {supplier}, {nation}: the offers, from every other four of a part's listings."""
-    target = "CASE WHEN v % 2 = 0 THEN tn ELSE n % 25 + 1 END"
-    number = "CASE WHEN v % 2 = 0 THEN tb ELSE bundle + 40000 END"
     main_feature = f"{_text('p_size')} || 'mm ' || {_text('10 * p_size')} || 'g'"
     side_feature = f"{_text('p_size % 9 + 3')} || '.2V ' || {_text('20 * p_size')} || 'mAh'"
-    listed = " || ', ' || ".join(f"({_code('t', f'(u + {k})')})" for k in range(1, 6))
     return f"""
 WITH {_parts("{part}")},
 chosen AS (
-  SELECT p.*, l_suppkey, (l_partkey * 31 + l_suppkey * 17) % 20 AS v, n_name AS market, n_regionkey AS region,
-    m.bundle AS tb, m.n AS tn, noun IN {ACCESSORIES} AS accessory
-  FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey
-    JOIN {{nation}} AS w ON n_nationkey = s_nationkey JOIN mains AS m ON m.position = (l_partkey * 7 + l_suppkey) % m.total
+  SELECT p.*, l_suppkey, (l_partkey * 31 + l_suppkey * 17) % 20 AS v, (l_partkey * 7 + l_suppkey) % (SELECT max(total) FROM mains) AS target, n_name AS market, n_regionkey AS region
+  FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey JOIN {{nation}} AS w ON n_nationkey = s_nationkey
   WHERE (turn - 1) % 8 < 4),
-named AS (
-  SELECT *, {_maker("n")} AS maker, {_code("n", "bundle")} AS code0, {target} AS t, {number} AS u,
-    CASE WHEN accessory THEN {side_feature} ELSE {main_feature} END AS feature FROM chosen),
 coded AS (
-  SELECT *, CASE WHEN v = 4 THEN replace(replace(code0, '-', ''), ' ', '') WHEN v = 12 THEN substr(code0, 1, length(code0) - 1) || 'Q' ELSE code0 END AS code,
-    {_maker("t")} AS tmaker, {_code("t", "u")} AS tcode FROM named),
-worded AS (
-  SELECT *, CASE WHEN v IN (0, 2, 3) OR v <> 11 THEN maker || ' ' ELSE '' END
-      || CASE WHEN v IN (1, 5) OR (accessory AND v IN (13, 14)) THEN '' ELSE code || ' ' END
-      || CASE WHEN v = 6 THEN noun || ' ' || adjective || ' ' WHEN v = 8 THEN noun || ' ' ELSE adjective || ' ' || noun || ' ' END || feature
-      || CASE WHEN accessory THEN ' for ' || tmaker || ' ' || tcode || CASE WHEN v = 7 THEN ', ' || {listed} ELSE '' END ELSE '' END AS title
-  FROM coded)
-SELECT p_partkey * 100000 + l_suppkey AS offer_id, l_suppkey AS merchant_id, title,
+  SELECT c.*, CASE v WHEN 4 THEN replace(replace(code0, '-', ''), ' ', '') WHEN 12 THEN substr(code0, 1, length(code0) - 1) || 'Q' ELSE code0 END AS code,
+    CASE WHEN v % 2 = 0 THEN tmaker || ' ' || tcode WHEN v = 7 THEN dmaker || ' ' || dcode || ', ' || dlist ELSE dmaker || ' ' || dcode END AS fits,
+    lpad({_text("10 * (CASE WHEN p_partkey % 23 = 0 AND p_partkey > 0 THEN p_partkey - 1 ELSE p_partkey END) + (CASE WHEN p_partkey % 5 = 0 THEN region ELSE 0 END)")}, 11, '0') AS body
+  FROM chosen AS c JOIN mains ON position = target)
+SELECT p_partkey * 100000 + l_suppkey AS offer_id, l_suppkey AS merchant_id,
+  CASE WHEN v <> 11 THEN maker || ' ' ELSE '' END
+    || CASE WHEN v IN (1, 5) OR (accessory AND v IN (13, 14)) THEN '' ELSE code || ' ' END
+    || CASE v WHEN 6 THEN noun || ' ' || adjective WHEN 8 THEN noun ELSE adjective || ' ' || noun END || ' '
+    || CASE WHEN accessory THEN {side_feature} || ' for ' || fits ELSE {main_feature} END AS title,
   CASE WHEN v = 9 THEN NULL ELSE maker || ' ' || lower(p_type) || ' ' || adjective || ' ' || noun || CASE WHEN v = 5 THEN ' ' || code ELSE '' END || ' shipped from ' || market END AS description,
   CASE WHEN v IN (0, 11) THEN NULL WHEN v = 2 THEN substr(maker, 1, 2) || substr(maker, 4) WHEN v = 3 THEN upper(maker) || ' Inc.' ELSE maker END AS manufacturer_raw,
   noun AS category, p_type || ' ' || noun AS subcategory, accessory,
   CASE WHEN v = 10 THEN NULL ELSE floor(p_retailprice * (190 + v) / 2.0 + 0.5) / 100 END AS price,
-  {_digits("10 * (CASE WHEN p_partkey % 23 = 0 AND p_partkey > 0 THEN p_partkey - 1 ELSE p_partkey END) + (CASE WHEN p_partkey % 5 = 0 THEN region ELSE 0 END)")} AS upc,
+  body || {_check_digit("body")} AS upc,
   p_partkey AS product_id, bundle AS bundle_id,
   CASE WHEN v = 1 OR (accessory AND v IN (13, 14)) THEN NULL ELSE code END AS true_code, maker AS true_maker, v
-FROM worded"""
+FROM coded"""
 
 
 def pages_sql() -> str:
@@ -113,17 +115,16 @@ def pages_sql() -> str:
     return f"""
 WITH {_parts("{part}")},
 spare AS (
-  SELECT p.*, l_suppkey, turn, (l_partkey * 13 + l_suppkey * 7) % 10 AS w, n_name AS market, m.bundle AS tb, m.n AS tn, noun IN {ACCESSORIES} AS accessory
-  FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey
-    JOIN {{nation}} AS c ON n_nationkey = s_nationkey JOIN mains AS m ON m.position = (l_partkey * 7 + l_suppkey) % m.total
+  SELECT p.*, l_suppkey, (l_partkey * 13 + l_suppkey * 7) % 10 AS w, (l_partkey * 7 + l_suppkey) % (SELECT max(total) FROM mains) AS target, n_name AS market
+  FROM listings JOIN parts AS p ON p_partkey = l_partkey JOIN {{supplier}} AS s ON s_suppkey = l_suppkey JOIN {{nation}} AS c ON n_nationkey = s_nationkey
   WHERE (turn - 1) % 8 >= 4),
-gone AS (SELECT DISTINCT n % 25 + 1 AS n, bundle + 40000 AS b FROM parts WHERE noun IN {ACCESSORIES})
+gone AS (SELECT DISTINCT db, dmaker, dcode FROM bundles WHERE noun IN {ACCESSORIES})
 SELECT p_partkey * 100000 + l_suppkey AS page_id,
-  CASE WHEN w = 0 THEN '' ELSE {_maker("n")} || ' ' END || CASE WHEN w = 1 THEN '' ELSE {_code("n", "bundle")} || ' ' END || adjective || ' ' || noun || ' ' || market
-    || CASE WHEN accessory THEN ' for ' || {_maker("tn")} || ' ' || {_code("tn", "tb")} ELSE '' END AS text
-FROM spare
+  CASE WHEN w = 0 THEN '' ELSE maker || ' ' END || CASE WHEN w = 1 THEN '' ELSE code0 || ' ' END || adjective || ' ' || noun || ' ' || market
+    || CASE WHEN accessory THEN ' for ' || tmaker || ' ' || tcode ELSE '' END AS text
+FROM spare JOIN mains ON position = target
 UNION ALL
-SELECT -(b * 4 + k) AS page_id, {_maker("n")} || ' ' || {_code("n", "b")} || CASE k WHEN 1 THEN ' manual' ELSE ' spare parts' END AS text
+SELECT -(db * 4 + k) AS page_id, dmaker || ' ' || dcode || CASE k WHEN 1 THEN ' manual' ELSE ' spare parts' END AS text
 FROM gone CROSS JOIN (SELECT 1 AS k UNION ALL SELECT 2 AS k) AS twice"""
 
 
