@@ -6,10 +6,10 @@ The rest are posted under their rarest values only: two documents that agree in
 ``coordinates`` must share a value of these prefixes (prefix filter). Collisions of the pairs met are
 counted over whole signatures, pairs above the match threshold are compared on their full shingle sets.
 
-Documents with equal sets are one class from the start. Within a posting list each class is first
-compared with the list's smallest member; only classes that are then still in different components
-are compared with each other, and of those only such as have enough shingles that another of them has: a copy
-with too many words of its own is in no link. So a group of copies costs its size, not its square.
+Documents with equal sets are one class from the start. A posting list's members are first compared with its head,
+the one whose values are shared most: a copied text rather than one of its changed copies. The members of lists that
+are then in several components are compared across them by a prefix filter on their whole shingle sets, rarest first,
+which two sets pass only if what follows their first common shingle may suffice. So a group of copies costs about its size, and no link is lost.
 
 Chance of missing a pair at similarity 0.8 with 48 coordinates and 24 collisions: below 1e-6.
 
@@ -25,18 +25,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .batches import listed, runs
 from .components import components
-from .stage import has, ready, settle
+from .stage import has, ready, scratch, settle
 from .words import BASE, mix, shingle_sets
 
 COORDINATES = 48
 LEAST = 24
-#: Times that sets without enough shared shingles are looked for.
-ROUNDS = 3
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, signature array<long>"
 
 
@@ -77,8 +76,9 @@ def mix1(x: np.ndarray) -> np.ndarray:
 def whole_sets(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, texts in runs(batches):
-            sets = listed([x.view(np.int64) for x in shingle_sets(texts, k)], pa.int64())
-            yield pa.RecordBatch.from_arrays([rows.column("doc_id").cast(pa.int64()), sets], ["doc_id", "shingles"])
+            sets = shingle_sets(texts, k)
+            digest = np.array([mix(x).sum(dtype=np.uint64) for x in sets], dtype=np.uint64)
+            yield pa.RecordBatch.from_arrays([pa.array(digest.view(np.int64)), listed([x.view(np.int64) for x in sets], pa.int64())], ["node", "shingles"])
 
     return run
 
@@ -90,71 +90,80 @@ def signatures(docs: DataFrame, k: int = 4, coordinates: int = COORDINATES) -> D
     return docs.select("doc_id", "text").mapInArrow(signed(k, coordinates), SIGNED)
 
 
-def prefixes(classes: DataFrame, coordinates: int, least: int) -> DataFrame:
-    """(value, member, n_shingles): postings of the prefix filter."""
-    posted = classes.select("member", "n_shingles", F.explode("signature").alias("value"))
+def posted_members(classes: DataFrame, least: int) -> DataFrame:
+    """(node, doc_id, n_shingles, met, weight): classes with ``least`` values at least that another class has too.
+
+    ``met`` holds these values, rarest first; ``weight`` grows with the number of classes that share them, so that it is
+    largest for the text that a group of copies was made from.
+    """
+    posted = classes.select("node", F.explode("signature").alias("value"))
     often = posted.groupBy("value").agg(F.count(F.lit(1)).alias("often")).where("often > 1")
-    met = posted.join(often, "value").groupBy("member", "n_shingles").agg(F.sort_array(F.collect_list(F.struct("often", "value"))).alias("met"))
-    short = met.where(F.size("met") >= least).select("member", "n_shingles", F.explode(F.slice("met", F.lit(1), F.size("met") - least + 1)).alias("p"))
-    return short.select(F.col("p.value").alias("value"), "member", "n_shingles")
+    met = posted.join(often, "value").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("often", "value"))).alias("met")).where(F.size("met") >= least)
+    weight = F.aggregate("met.often", F.lit(0.0), lambda a, x: a + F.log2(x))
+    return met.select("node", F.col("met.value").alias("met"), weight.alias("weight")).join(classes.select("node", "doc_id", "n_shingles"), "node")
 
 
-def links(docs: DataFrame, classes: DataFrame, k: int, similarity: int, coordinates: int, least: int) -> DataFrame:
+def links(docs: DataFrame, classes: DataFrame, k: int, similarity: int, least: int) -> DataFrame:
     """(a, b): links between classes that join them as all links would."""
-    posted = settle(prefixes(classes, coordinates, least), "postings")
-    lists = posted.groupBy("value").agg(F.min("member").alias("head"), F.count(F.lit(1)).alias("length")).where("length > 1")
-    placed = posted.join(lists, "value")
-    stars = placed.where("head <> member").select(F.col("head").alias("a"), F.col("member").alias("b")).distinct()
-    near = settle(stars, "pairs")
-    wanted = placed.select(F.col("member").alias("doc_id")).distinct()
-    text_of = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    full = text_of.mapInArrow(whole_sets(k), "doc_id long, shingles array<long>").withColumnRenamed("doc_id", "member")
-    known = settle(full.join(classes.select("member", "signature"), "member"), "sets")
+    members = settle(posted_members(classes, least), "members")
+    post = members.select("node", "n_shingles", "weight", F.explode(F.slice("met", F.lit(1), F.size("met") - least + 1)).alias("value"))
+    lists = post.groupBy("value").agg(F.max(F.struct("weight", "node")).alias("head"), F.count(F.lit(1)).alias("length")).where("length > 1")
+    placed = settle(post.join(lists, "value").select("value", "node", "n_shingles", F.col("head.node").alias("head")), "postings")
+    wanted = placed.select("node").distinct().join(members.select("node", "doc_id"), "node").withColumnRenamed("node", "_n")
+    full = docs.select("doc_id", "text").join(wanted, "doc_id").select("text").mapInArrow(whole_sets(k), "node long, shingles array<long>")
+    # A text of a repeated id may be another class's, or the same one's twice.
+    sets = full.repartition("node").dropDuplicates(["node"]).persist(StorageLevel.MEMORY_AND_DISK)
 
     def confirm(pairs: DataFrame) -> DataFrame:
-        a = known.select(F.col("member").alias("a"), F.col("signature").alias("sig_a"), F.col("shingles").alias("set_a"))
-        b = known.select(F.col("member").alias("b"), F.col("signature").alias("sig_b"), F.col("shingles").alias("set_b"))
-        same = F.size(F.filter(F.arrays_zip("sig_a", "sig_b"), lambda z: z["sig_a"] == z["sig_b"]))
-        met = pairs.join(a, "a").join(b, "b").where(same >= least).select("a", "b", F.size("set_a").alias("na"), F.size("set_b").alias("nb"), F.size(F.array_intersect("set_a", "set_b")).alias("common"))
-        return met.where(F.lit(100) * F.col("common") >= similarity * (F.col("na") + F.col("nb") - F.col("common"))).select("a", "b")
-
-    first = settle(confirm(near), "confirmed")
-    joined = components(first)
-    longer = placed.where("length > 2").join(joined, F.col("member") == F.col("node"), "left").select("value", "member", "n_shingles", F.coalesce("component", "member").alias("part"))
-    open_lists = longer.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
-    left = settle(longer.join(open_lists, "value", "left_semi"), "open")
-    # A shingle that only one set of the open lists has is in no intersection; sets without enough others go, which leaves more such shingles.
-    may = left
-    for _ in range(ROUNDS):
-        members = may.select("member").distinct()
-        shingles = known.join(members, "member", "left_semi").select("member", F.explode("shingles").alias("shingle"))
-        alone = shingles.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("member").alias("own")).where("often = 1").groupBy("own").agg(F.count(F.lit(1)).alias("alone"))
-        counted = may.drop("shared").join(alone, F.col("member") == F.col("own"), "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0)))
-        able = counted.where(100 * F.col("shared") >= similarity * F.col("n_shingles"))
-        mixed = able.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
-        may = settle(able.join(mixed, "value", "left_semi").select("value", "member", "n_shingles", "part", "shared"), "open")
-    x = may.select("value", F.col("member").alias("a"), F.col("part").alias("pa"), F.col("n_shingles").alias("na"), F.col("shared").alias("sa"))
-    y = may.select("value", F.col("member").alias("b"), F.col("part").alias("pb"), F.col("n_shingles").alias("nb"), F.col("shared").alias("sb"))
-    size_fits = (F.lit(100) * F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb")) & ((100 + similarity) * F.least("sa", "sb") >= similarity * (F.col("na") + F.col("nb")))
-    across = x.join(y, "value").where((F.col("a") < F.col("b")) & (F.col("pa") != F.col("pb")) & size_fits).select("a", "b").distinct()
-    rest = across.join(near, ["a", "b"], "left_anti")
-    return first.unionAll(settle(confirm(rest), "confirmed"))
+        """Of (a, b) those that collide often enough and whose full sets are similar."""
+        m = [members.select(F.col("node").alias(x), F.col("met").alias(f"met_{x}")) for x in "ab"]
+        near = pairs.join(m[0], "a").join(m[1], "b").where(F.size(F.array_intersect("met_a", "met_b")) >= least).select("a", "b")
+        s = [sets.select(F.col("node").alias(x), F.col("shingles").alias(f"set_{x}")) for x in "ab"]
+        both = settle(near, "pairs").join(s[0], "a").join(s[1], "b").select("a", "b", F.size("set_a").alias("na"), F.size("set_b").alias("nb"), F.size(F.array_intersect("set_a", "set_b")).alias("common"))
+        return settle(both.where(F.lit(100) * F.col("common") >= similarity * (F.col("na") + F.col("nb") - F.col("common"))).select("a", "b"), "confirmed")
+
+    ordered = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
+    found = confirm(placed.where("head <> node").select(*ordered("head", "node")).distinct())
+    # What is left of lists whose members are in several components.
+    parts = components(found).withColumnRenamed("node", "_n")
+    now = placed.join(parts, F.col("node") == F.col("_n"), "left").select("value", "node", "n_shingles", F.coalesce("component", "node").alias("part"))
+    ends = now.groupBy("value").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("value")
+    left = settle(now.join(ends, "value", "left_semi").select("node", "n_shingles", "part").distinct(), "open")
+    # A link to another component needs many shingles that other components hold too, the more the larger the sets. Two
+    # such sets share one of their rarest; the smaller of them needs more of its own, so it is posted under fewer.
+    shingles = settle(sets.join(left, "node").select("node", "part", F.explode("shingles").alias("shingle")), "shingles")
+    across = shingles.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("part").alias("low"), F.max("part").alias("high")).where("low < high").select("shingle", "often")
+    held = shingles.join(across, "shingle").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("often", "shingle"))).alias("held")).join(left, "node").withColumn("u", F.size("held"))
+    need = lambda top, bottom: F.ceil(F.lit(top) * F.col("n_shingles") / bottom).cast("int")
+    as_larger, as_smaller = F.col("u") - need(similarity, 100) + 1, F.col("u") - need(2 * similarity, 100 + similarity) + 1
+    first = held.where(as_larger > 0).select("node", "n_shingles", "part", "u", as_smaller.alias("short"), F.posexplode(F.slice("held", F.lit(1), as_larger)).alias("place", "x"))
+    rare = settle(first.select("node", "n_shingles", "part", (F.col("u") - F.col("place")).alias("rest"), "x.shingle", (F.col("place") < F.col("short")).alias("short")), "rare")
+    x, y = (rare.select("shingle", "short", F.col("node").alias(i), F.col("part").alias(f"p{i}"), F.col("n_shingles").alias(f"n{i}"), F.col("rest").alias(f"r{i}")) for i in "ab")
+    smaller = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
+    fits = (F.lit(100) * F.col("na") >= F.lit(similarity) * F.col("nb")) & ((100 + similarity) * F.least("ra", "rb") >= similarity * (F.col("na") + F.col("nb")))
+    rest = x.where("short").drop("short").join(y.drop("short"), "shingle").where(smaller & (F.col("pa") != F.col("pb")) & fits).select("a", "b").distinct()
+    found = settle(found.unionAll(confirm(rest)), "links")
+    sets.unpersist()
+    return found
 
 
 def classes(docs: DataFrame, k: int = 5, similarity: int = 80, coordinates: int = COORDINATES, least: int = LEAST) -> DataFrame:
     """One row a document: doc_id, n_shingles, class_id (smallest id with an equal set), component_id, kept."""
-    sets = settle(signatures(docs, k, coordinates), "signatures")
-    filled = sets.where("n_shingles > 0 AND doc_id IS NOT NULL")
-    keys = ["set_a", "set_b", "n_shingles"]
-    distinct = settle(filled.groupBy(*keys).agg(F.min("doc_id").alias("member"), F.first("signature").alias("signature")), "classes")
-    parts = components(links(docs, distinct, k, similarity, coordinates, least))
-    named = distinct.select(*keys, "member").join(parts, F.col("member") == F.col("node"), "left").select(*keys, "member", F.coalesce("component", "member").alias("part"))
-    out = sets.drop("signature").join(named, keys, "left")
-    own = F.when(F.col("n_shingles") > 0, F.col("part"))
-    return out.select(
-        "doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce(F.when(F.col("n_shingles") > 0, F.col("member")), "doc_id")).alias("class_id"),
-        F.when(F.col("doc_id").isNotNull(), F.coalesce(own, "doc_id")).alias("component_id"),
-    ).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+    with scratch(docs.sparkSession):
+        signed_docs = settle(signatures(docs, k, coordinates), "signatures")
+        filled = signed_docs.where("n_shingles > 0 AND doc_id IS NOT NULL").withColumnRenamed("set_a", "node")
+        distinct = settle(filled.groupBy("node", "set_b", "n_shingles").agg(F.min("doc_id").alias("doc_id"), F.first("signature").alias("signature")), "classes")
+        found = links(docs, distinct, k, similarity, least)
+        again = filled.groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("z"), F.count(F.lit(1)).alias("n")).where("n > 1 AND a < z").select("doc_id", "a")
+        same_id = filled.select("doc_id", F.col("node").alias("b")).join(again, "doc_id").where("a < b").select("a", "b").distinct()
+        parts = components(found.unionAll(same_id)).withColumnRenamed("node", "_n")
+        named = distinct.join(parts, F.col("node") == F.col("_n"), "left").select("node", "doc_id", F.coalesce("component", "node").alias("part"))
+        least_id = named.groupBy("part").agg(F.min("doc_id").alias("component_id"))
+        by_class = named.join(least_id, "part").select(F.col("node").alias("set_a"), F.col("doc_id").alias("class_id"), "component_id")
+        known = F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0)
+        own = lambda c: F.when(F.col("doc_id").isNotNull(), F.coalesce(c, "doc_id")).alias(c)
+        out = signed_docs.select("doc_id", "n_shingles", F.when(known, F.col("set_a")).alias("set_a")).join(by_class, "set_a", "left").select("doc_id", "n_shingles", own("class_id"), own("component_id"))
+        return settle(out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id"))), "near-classes", keep=True)
 
 
 def clean(docs: DataFrame, k: int = 5, similarity: int = 80) -> DataFrame:

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .stage import has
+from .stage import has, settle
 
 BLANKS = " \t\n\u000b\f\r"
 SPLIT = r"[\x20\x09-\x0D]+"
@@ -120,10 +120,14 @@ def ablations(entries: DataFrame, policy: str | int = "prose-1", rules=RULES) ->
 
 
 def apply_policy(docs: DataFrame, policy: str | int = "prose-1") -> DataFrame:
-    """The documents a policy keeps, in their own columns."""
-    numbered = ledger(docs)
-    kept = numbered.where(passes(policy))
-    return kept.select(docs.columns) if not set(docs.columns) & set(MEASURES) else docs.join(kept.select("doc_id").distinct(), "doc_id", "left_semi")
+    """The documents a policy keeps, in their own columns.
+
+    The ledger is written first: a policy reads its bits, never a text, and the optimizer cannot push the filter into the rules.
+    """
+    own = {c: f"_own_{i}" for i, c in enumerate(docs.columns)}
+    rows = docs.select(*(F.col(f"`{c}`").alias(o) for c, o in own.items()), F.col("text"))
+    numbered = settle(ledger(rows).drop("text"), "ledger")
+    return numbered.where(passes(policy)).select(*(F.col(o).alias(c) for c, o in own.items()))
 
 
 def digest(docs: DataFrame, policy: str = "prose-1") -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import os
 import tempfile
 import uuid
@@ -25,22 +26,47 @@ def ready(spark: SparkSession) -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; a temporary one only where none is set, as in tests."""
+    """The cluster's checkpoint folder; a temporary one only where none is set and driver and executors are one process."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         found = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
-def settle(df: DataFrame, name: str = "stage") -> DataFrame:
-    """Writes a stage as Parquet in the shared folder and reads it: lineage is cut, lost executors cost nothing."""
+_open: list[list[str]] = []
+
+
+def settle(df: DataFrame, name: str = "stage", keep: bool = False) -> DataFrame:
+    """Writes a stage as Parquet in the shared folder and reads it: lineage is cut, lost executors cost nothing.
+
+    Inside ``scratch`` the folder goes when that ends, unless ``keep``.
+    """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    if _open and not keep:
+        _open[-1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextlib.contextmanager
+def scratch(spark: SparkSession):
+    """Folders of stages settled inside are deleted when it ends; results that leave it are settled with ``keep``."""
+    paths: list[str] = []
+    _open.append(paths)
+    try:
+        yield
+    finally:
+        _open.remove(paths)
+        jvm = spark.sparkContext._jvm
+        for path in paths:
+            at = jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def text_key(text: str = "text"):
     """With the id it names a row: rows equal in both have equal results, so repeated rows may share it."""
     return F.xxhash64(F.col(text))

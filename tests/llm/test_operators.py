@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
@@ -197,3 +198,53 @@ def test_pipeline(spark):
 
     t = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
     assert t.columns == ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"] and t.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 2048").count() == 0
+
+
+def brute_components(rows, k, similarity):
+    sets = {}
+    for i, t in rows:
+        w = re.sub("[A-Z]", lambda m: m[0].lower(), t or "")
+        w = [x for x in re.split("[\x20\x09-\x0d]+", w) if x]
+        sets[i] = {tuple(w[j : j + k]) for j in range(max(1, len(w) - k + 1))} if w else set()
+    up = {i: i for i in sets}
+
+    def top(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i in sets:
+        for j in sets:
+            if i < j and sets[i] and sets[j] and 100 * len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
+                a, b = sorted((top(i), top(j)))
+                up[b] = a
+    return {i: (len(s), top(i)) for i, s in sets.items()}
+
+
+def test_near_dedup_boundary(spark):
+    """Chains, hot passages and changed copies about the similarity of 0.8 are linked as brute force links them."""
+    draw = random.Random(3)
+    base, hot = prose(120).split(), prose(60)
+    rows = [(i, " ".join(w if draw.random() > 0.004 * (i % 9) else "edit" + str(draw.randrange(40)) for w in base)) for i in range(150)]
+    rows += [(200 + i, hot + " " + prose(draw.randint(5, 40))) for i in range(60)]
+    chain = prose(100).split()
+    rows += [(300 + i, " ".join(["new" + str(j) for j in range(8 * i)] + chain[8 * i :])) for i in range(8)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.digest(d).collect()}
+    assert got == brute_components(rows, 4, 80)
+
+
+def test_near_dedup_repeated_ids(spark):
+    a, b = prose(50), prose(60)
+    d = spark.createDataFrame([(5, a), (5, b), (5, b), (7, b), (8, a), (9, prose(30)), (None, a)], "doc_id long, text string")
+    got = {(r.doc_id, r.component_id, r.kept) for r in near_dedup.digest(d).collect()}
+    assert got == {(5, 5, True), (7, 5, False), (8, 5, False), (9, 9, True), (None, None, True)}
+
+
+def test_policy_runs_to_its_end(spark):
+    rows = [(1, prose(60), "x"), (1, "few", "y"), (None, prose(70), "z"), (3, None, None)]
+    t = spark.createDataFrame([(i, x, 4, s) for i, x, s in rows], "doc_id long, text string, n_words long, failed_bits string")
+    for policy in ("base-1", "prose-1"):
+        kept = quality_rules.apply_policy(t, policy)
+        assert kept.columns == t.columns and sorted(r.failed_bits for r in kept.collect()) == ["x", "z"]
+    assert quality_rules.apply_policy(t.limit(0)).count() == 0
