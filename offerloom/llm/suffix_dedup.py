@@ -1,19 +1,20 @@
 """Repeated byte strings by per-shard suffix arrays.
 
-A byte goes if a string of ``span`` bytes over it also starts anywhere else. Content-chosen anchors
-(each ``span`` bytes hold one whole anchor of ``ANCHOR`` bytes, at a place their content decides) bring
-equal strings together: only around anchors that occur twice can anything repeat.
-
-* An anchor whose surroundings are equal at all its places is settled by their digest.
-* The differing surroundings of the other anchors, each once however often it occurs, go to shards.
-  A shard sorts its suffixes by Larsson-Sadakane refinement in numpy and takes common prefixes by
-  Kasai's rule, run for all its strings side by side; a common prefix of ``span`` bytes marks both.
-* An anchor with more different surroundings than a shard takes is cut by content: the offsets at which a
-  string may stand are halved, and each half is keyed by the bytes that all its strings share, until the
-  groups fit. Equal strings keep meeting, so shards need no second comparison of all with all.
-
-The last point replaces the merging of shards by binary search, whose cost grows with the square of their
-number; the halving is a binary search over offsets.
+A byte goes if a string of ``span`` bytes over it also starts anywhere else. Each string belongs to an anchor, ``ANCHOR``
+of its own bytes chosen by content, so that equal strings have equal anchors at equal offsets: only strings around an
+anchor that occurs twice can repeat.
+
+* An anchor around which all strings are equal at all its places is settled by their digest.
+* The strings of the others are taken in blocks of ``BLOCK`` offsets. All strings of a block share its core. A core that
+  occurs once repeats nothing; one whose blocks are all equal repeats everywhere; both are settled by digests.
+* The blocks left, in which repetition begins or ends, go to shards with all blocks of their core, each different one once.
+  The core stands in them as one symbol, repeated so that every string of ``span`` bytes is ``BLOCK`` codes. A shard sorts its
+  suffixes by Larsson-Sadakane refinement in numpy and takes common prefixes by Kasai's rule, run for all its blocks
+  side by side; a common prefix of ``BLOCK`` codes marks both.
+* A core with more different blocks than a shard takes is halved by offset, and the halves settled as blocks are, until all fit.
+
+Routing by cores replaces the merging of shards by binary search, whose cost grows with the square of their number: equal
+strings meet in one shard, so shards need no comparison with each other; the halving is a binary search over offsets.
 
 Defined cases: a null text is empty and stays null where texts are returned; texts shorter than ``span``
 stay whole; matches never cross documents; equal rows repeat each other; removal may leave a text that is not
@@ -37,10 +38,14 @@ from .words import BASE, BYTE_VALUE, INVERSE, mix, powers
 
 SPAN = 200
 ANCHOR = 64
-SHARD_STRINGS = 6000
-#: More different surroundings of one anchor than this are cut by content.
-GROUP_STRINGS = 4000
-PLACES = "doc_id long, key long, at array<int>, anchor array<long>, around array<long>"
+BLOCK = 35
+SHARD_STRINGS = 16_000
+#: Cores with more different blocks than this are halved.
+GROUP_STRINGS = 8000
+PLACES = "doc_id long, key int, at array<int>, low array<int>, high array<int>, anchor array<long>, around array<long>"
+STRINGS = "around long, n long, lo array<int>, hi array<int>, core array<long>, whole array<long>, left array<binary>, right array<binary>"
+#: The code that stands for a core.
+CORE = 257
 
 
 def sliding(x: np.ndarray, width: int, choose) -> np.ndarray:
@@ -53,31 +58,46 @@ def sliding(x: np.ndarray, width: int, choose) -> np.ndarray:
     return choose(x[:-rest], x[rest:]) if rest else x
 
 
-def anchors_of(texts: list[bytes], span: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """For each text (each of ``span`` bytes at least): places, values and digests of surroundings of its anchors."""
+def sums_of(data: np.ndarray):
+    """A function of (from, to) that digests these parts of the data, equal for equal bytes wherever they stand."""
+    total = np.zeros(len(data) + 1, dtype=np.uint64)
+    np.cumsum(BYTE_VALUE[data] * powers(len(data), BASE, "up"), dtype=np.uint64, out=total[1:])
+    down = powers(len(data) + 1, INVERSE, "down")
+    return lambda a, b: (total[b] - total[a]) * down[a]
+
+
+def anchors_of(texts: list[bytes], span: int) -> list[tuple[np.ndarray, ...]]:
+    """For each text (each of ``span`` bytes at least): places of its anchors, least and largest offset back to the strings that belong to them, values, digests of these strings."""
     width, slack = span - ANCHOR + 1, span - ANCHOR
-    top = np.uint64(0xFFFFFFFFFFFFFFFF)
+    top = np.uint32(0xFFFFFFFF)
     sizes = np.array([len(t) for t in texts], dtype=np.int64)
     first = np.concatenate([[0], np.cumsum(sizes)])
     data = np.frombuffer(b"".join(texts), dtype=np.uint8)
     n = len(data)
-    total = np.zeros(n + 1, dtype=np.uint64)
-    np.cumsum(BYTE_VALUE[data] * powers(n, BASE, "up"), dtype=np.uint64, out=total[1:])
-    down = powers(n + 1, INVERSE, "down")
-    value = mix((total[ANCHOR:] - total[:-ANCHOR]) * down[: n - ANCHOR + 1])
+    part = sums_of(data)
+    values = mix(part(slice(0, n - ANCHOR + 1), slice(ANCHOR, n + 1)))
+    value = (values >> np.uint64(32)).astype(np.uint32)
     low = sliding(value, width, np.minimum)  # of the strings that start here
     for e in first[1:-1]:
         low[max(0, e - span + 1) : e] = 0  # they would cross into the next text
-    padded = np.concatenate([np.zeros(slack, np.uint64), low, np.zeros(slack, np.uint64)])
+    padded = np.concatenate([np.zeros(slack, np.uint32), low, np.zeros(slack, np.uint32)])
     best = sliding(padded, width, np.maximum)
     place = np.flatnonzero((best == value) & (value != 0) & (value != top))
     owner = np.searchsorted(first, place, side="right") - 1
     ok = place + ANCHOR <= first[owner + 1]
     place, owner = place[ok], owner[ok]
-    a, b = np.maximum(place - slack, first[owner]), np.minimum(place + span, first[owner + 1])
-    around = mix(mix((total[b] - total[a]) * down[a]) + ((place - a) * 1024 + (b - a)).astype(np.uint64))
+    # Strings belong to the anchor of their least value; those of one anchor start side by side.
+    begin = np.concatenate([[0], np.flatnonzero(low[1:] != low[:-1]) + 1])
+    end = np.append(begin[1:], len(low)) - 1
+    run = np.searchsorted(begin, np.maximum(place - slack, 0), side="right") - 1
+    other = np.flatnonzero(low[begin[run]] != value[place])
+    while len(other):
+        run[other] += 1
+        other = other[low[begin[run[other]]] != value[place[other]]]
+    a, z = np.maximum(begin[run], np.maximum(place - slack, 0)), np.minimum(end[run], place)
+    around = mix(mix(part(a, z + span)) + ((place - a) * 1024 + (place - z)).astype(np.uint64))
     cut = np.searchsorted(owner, np.arange(len(texts) + 1))
-    return [(place[x:y] - first[i], value[place[x:y]], around[x:y]) for i, (x, y) in enumerate(zip(cut[:-1], cut[1:], strict=True))]
+    return [(place[x:y] - first[i], (place - z)[x:y], (place - a)[x:y], values[place[x:y]], around[x:y]) for i, (x, y) in enumerate(zip(cut[:-1], cut[1:], strict=True))]
 
 
 def placed(span: int):
@@ -88,10 +108,9 @@ def placed(span: int):
                 continue
             found = anchors_of([texts[i] for i in at], span)
             some = rows.take(pa.array(at))
-            yield pa.RecordBatch.from_arrays(
-                [some.column("doc_id").cast(pa.int64()), some.column("key"), listed([x[0].astype(np.int32) for x in found], pa.int32()), listed([x[1].view(np.int64) for x in found], pa.int64()), listed([x[2].view(np.int64) for x in found], pa.int64())],
-                ["doc_id", "key", "at", "anchor", "around"],
-            )
+            small = [listed([x[k].astype(np.int32) for x in found], pa.int32()) for k in range(3)]
+            large = [listed([x[k].view(np.int64) for x in found], pa.int64()) for k in (3, 4)]
+            yield pa.RecordBatch.from_arrays([some.column("doc_id").cast(pa.int64()), some.column("key"), *small, *large], [x.split()[0] for x in PLACES.split(", ")])
 
     return run
 
@@ -106,8 +125,8 @@ def packed_codes(codes: np.ndarray) -> np.ndarray:
     return packed
 
 
-def suffix_order(codes: np.ndarray) -> np.ndarray:
-    """Suffix array of codes 0..256, by Larsson-Sadakane refinement.
+def suffix_order(codes: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """(suffix array, ranks) of codes up to 257 by their first ``most`` codes at least, by Larsson-Sadakane refinement; suffixes that tie in them have one rank.
 
     Suffixes are first sorted by seven codes packed into a word; then only groups that still tie are
     sorted again, by the rank of the suffix as many codes on as are settled, which doubles each time.
@@ -121,7 +140,7 @@ def suffix_order(codes: np.ndarray) -> np.ndarray:
     rank[order] = np.repeat(heads, np.diff(np.append(heads, n)))
     rank[n] = -1
     done = 7
-    while True:
+    while done < most:
         sizes = np.diff(np.append(heads, n))
         tied = np.flatnonzero(np.repeat(sizes > 1, sizes))
         if not len(tied):
@@ -137,10 +156,10 @@ def suffix_order(codes: np.ndarray) -> np.ndarray:
         heads = np.flatnonzero(step)
         rank[order] = np.repeat(heads, np.diff(np.append(heads, n)))
         done *= 2
-    return order
+    return order, rank
 
 
-def long_prefixes(codes: np.ndarray, order: np.ndarray, start: np.ndarray, size: np.ndarray, most: int) -> np.ndarray:
+def long_prefixes(codes: np.ndarray, order: np.ndarray, rank: np.ndarray, start: np.ndarray, size: np.ndarray, most: int) -> np.ndarray:
     """For every suffix: whether it shares ``most`` codes with the one before it in the array.
 
     Kasai's rule (a suffix shares with its predecessor at least one less than the suffix before it did)
@@ -158,7 +177,8 @@ def long_prefixes(codes: np.ndarray, order: np.ndarray, start: np.ndarray, size:
         lanes = lanes[size[lanes] - t >= most]  # a shorter suffix cannot share so much
         i = start[lanes] + t
         j = before[i]
-        h = np.maximum(have[lanes] - 1, 0)
+        tied = (j >= 0) & (rank[i] == rank[j])
+        h = np.where(tied, most, np.maximum(have[lanes] - 1, 0))
         go = np.flatnonzero((j >= 0) & (h < most))
         while len(go):
             go = go[packed[i[go] + h[go]] == packed[j[go] + h[go]]]
@@ -170,99 +190,112 @@ def long_prefixes(codes: np.ndarray, order: np.ndarray, start: np.ndarray, size:
             h[go] += 1
             go = go[h[go] < most]
         h[j < 0] = 0
-        have[lanes] = h
+        have[lanes] = np.where(tied, 0, h)  # what follows tied suffixes may stand in another order
         out[i] = h >= most
     return out
 
 
-def shard_matches(strings: list[bytes], anchor: np.ndarray, lead: np.ndarray, span: int) -> list[np.ndarray]:
-    """For each string: the starts whose ``span`` bytes another string has at the same offset from the same anchor.
+def shard_matches(left: list[bytes], right: list[bytes], core: np.ndarray, width: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """(blocks, starts): starts in a block, counted from its first byte, whose string another block of its core has at the same offset.
 
-    Strings around neighbouring anchors of one document overlap, so equal bytes alone do not tell two places.
+    ``width`` is the number of offsets of a block's core less one, ``hi`` the offset of its first start.
     """
-    size = np.array([len(s) for s in strings], dtype=np.int64)
+    before, after = (np.array([len(x) for x in xs], dtype=np.int64) for xs in (left, right))
+    size = before + after + BLOCK - width
     start = np.concatenate([[0], np.cumsum(size + 1)])[:-1]
-    codes = np.zeros(int(size.sum()) + len(strings), dtype=np.int64)
-    inside = np.ones(len(codes), dtype=bool)
-    inside[start + size] = False
-    codes[inside] = np.frombuffer(b"".join(strings), dtype=np.uint8).astype(np.int64) + 1
-    order = suffix_order(codes)
-    shared = long_prefixes(codes, order, start, size, span)[order]
+    codes = np.full(int(size.sum()) + len(size), CORE, dtype=np.int64)
+    codes[start + size] = 0
+    for xs, n, at in ((left, before, start), (right, after, start + size - after)):
+        there = np.arange(n.sum()) + np.repeat(at - np.concatenate([[0], np.cumsum(n)[:-1]]), n)
+        codes[there] = np.frombuffer(b"".join(xs), dtype=np.uint8).astype(np.int64) + 1
+    order, rank = suffix_order(codes, BLOCK)
+    shared = long_prefixes(codes, order, rank, start, size, BLOCK)[order]
     alike = shared | np.append(shared[1:], False)
     at, equal = order[alike], np.cumsum(~shared)[alike]  # suffixes and the class of equal strings they are in
     lane = np.searchsorted(start, at, side="right") - 1
-    width = int(size.max(initial=0)) + 1
-    offset = np.unique(anchor, return_inverse=True)[1][lane] * (2 * width) + at - start[lane] - lead[lane] + width
-    _, which, n = np.unique(equal * (2 * width * (len(strings) + 1)) + offset, return_inverse=True, return_counts=True)
-    hit = np.zeros(len(codes), dtype=bool)
-    hit[at[n[which] > 1]] = True
-    return [np.flatnonzero(hit[a : a + n]) for a, n in zip(start, size, strict=True)]
-
-
-def ranges(starts: np.ndarray, span: int) -> list[tuple[int, int]]:
-    if not len(starts):
-        return []
-    breaks = np.flatnonzero(np.diff(starts) > span)
-    return list(zip(starts[np.concatenate([[0], breaks + 1])].tolist(), (starts[np.append(breaks, len(starts) - 1)] + span).tolist(), strict=True))
+    t = at - start[lane]
+    place = np.unique(core, return_inverse=True)[1][lane] * 2048 + hi[lane] - t
+    _, which, n = np.unique(equal * (2048 * (len(size) + 1)) + place, return_inverse=True, return_counts=True)
+    hit = n[which] > 1
+    return np.stack([lane[hit], t[hit]])
 
 
 def matched(span: int):
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.drop_duplicates(["anchor", "around"]).reset_index(drop=True)
-        found = shard_matches([bytes(b) for b in frame["body"]], frame["anchor"].to_numpy(), frame["lead"].to_numpy(), span)
-        rows = [(an, ar, a - le, b - le) for an, ar, le, s in zip(frame["anchor"], frame["around"], frame["lead"], found, strict=True) for a, b in ranges(s, span)]
-        return pd.DataFrame(rows, columns=["anchor", "around", "a", "b"])
+        each = frame.drop_duplicates(["core", "part"]).reset_index(drop=True)
+        hi = each["hi"].to_numpy(dtype=np.int64)
+        block, t = shard_matches(list(each["left"]), list(each["right"]), each["core"].to_numpy(), (each["far"] - each["near"]).to_numpy(dtype=np.int64), hi)
+        found = pd.DataFrame({"block": block, "a": t - hi[block], "b": t - hi[block] + span}).groupby("block").agg({"a": "min", "b": "max"})
+        return frame[["whole", "core", "part"]].merge(each[["core", "part"]].join(found, how="inner"), on=["core", "part"])[["whole", "a", "b"]]
 
     return run
 
 
-def surroundings(span: int):
+def strings_of(span: int):
+    """The strings of chosen places in blocks: offsets, digests of the core and of the whole, bytes left and right of the core."""
+    slack = span - ANCHOR
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        slack = span - ANCHOR
         for rows, texts in runs(batches):
-            anchor, around, lead, body = [], [], [], []
-            for text, spots in zip(texts, rows.column("spots").to_pylist(), strict=True):
-                for s in spots:
-                    a = max(0, s["at"] - slack)
-                    anchor.append(s["anchor"]), around.append(s["around"]), lead.append(s["at"] - a), body.append(text[a : s["at"] + span])
-            yield pa.RecordBatch.from_arrays([pa.array(anchor, pa.int64()), pa.array(around, pa.int64()), pa.array(lead, pa.int32()), pa.array(body, pa.binary())], ["anchor", "around", "lead", "body"])
+            spots = rows.column("spots").combine_chunks() if hasattr(rows.column("spots"), "combine_chunks") else rows.column("spots")
+            flat = spots.flatten()
+            column = lambda c: flat.field(c).to_numpy(zero_copy_only=False).astype(np.int64)  # noqa: E731, B023
+            sizes = np.array([len(t) for t in texts], dtype=np.int64)
+            data = b"".join(texts)
+            at = column("at") + np.repeat(np.cumsum(sizes) - sizes, np.diff(spots.offsets.to_numpy()))
+            low, high = column("low"), column("high")
+            part = sums_of(np.frombuffer(data, dtype=np.uint8))
+            first, count = low // BLOCK, high // BLOCK - low // BLOCK + 1
+            ends = np.concatenate([[0], np.cumsum(count)])
+            spot = np.repeat(np.arange(len(at)), count)
+            block = first[spot] + np.arange(len(spot)) - np.repeat(ends[:-1], count)
+            near, far = block * BLOCK, np.minimum(block * BLOCK + BLOCK - 1, slack)
+            lo, hi, p = np.maximum(low[spot], near), np.minimum(high[spot], far), at[spot]
+            core = mix(part(p - near, p - far + span) + (block + 1).astype(np.uint64))
+            whole = mix(mix(core + part(p - hi, p - lo + span)) + (hi * 1024 + lo).astype(np.uint64))
+            left = [data[a:b] for a, b in zip((p - hi).tolist(), (p - near).tolist(), strict=True)]
+            right = [data[a:b] for a, b in zip((p - far + span).tolist(), (p - lo + span).tolist(), strict=True)]
+            cuts = pa.array(ends, pa.int32())
+            lists = [pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), pa.array(core.view(np.int64)), pa.array(whole.view(np.int64)), pa.array(left, pa.binary()), pa.array(right, pa.binary())]
+            yield pa.RecordBatch.from_arrays([flat.field("around"), flat.field("n"), *(pa.ListArray.from_arrays(cuts, x) for x in lists)], [x.split()[0] for x in STRINGS.split(", ")])
 
     return run
 
 
-def grouped(strings: DataFrame, span: int, group: int) -> tuple[DataFrame, DataFrame | None]:
-    """Strings with the key of the group to compare them in, and ranges of strings settled without a shard.
+def judged(nodes: DataFrame, part: str) -> DataFrame:
+    """Rows of cores that occur twice at least, with ``mixed``: whether their parts differ."""
+    cores = nodes.groupBy(F.col("core").alias("_c")).agg(F.sum("n").alias("_n"), F.min(part).alias("_lo"), F.max(part).alias("_hi")).where("_n > 1").select("_c", (F.col("_lo") != F.col("_hi")).alias("mixed"))
+    return nodes.join(cores, F.col("core") == F.col("_c")).drop("_c")
 
-    A node (low, high) stands for the offsets from low to high of an anchor in a string; strings with equal
-    bytes from low before the anchor to span - high after its start meet in it.
+
+def halved(blocks: DataFrame, span: int, group: int) -> tuple[DataFrame, list[DataFrame]]:
+    """Blocks with cores that fit in a shard, and (whole, a, b) of what was settled on the way.
+
+    near to far are the offsets that a core stands for, lo to hi those that a row has strings at.
     """
-    slack = span - ANCHOR
-    todo = strings.withColumns({"low": F.lit(0), "high": F.lit(slack), "node": F.xxhash64("anchor")})
-    fit, settled = [], []
+    todo, fit, settled = blocks, [], []
+    c = F.col
+    part_of = lambda x, a, b: F.substring(x, a + 1, b - a)
     while True:
-        sizes = todo.groupBy("low", "high", "node").agg(F.count(F.lit(1)).alias("size"))
-        large = settle(sizes.where(f"size > {group}"), "large")
-        if not large.limit(1).count():
+        large = settle(todo.groupBy(c("core").alias("_c")).agg(F.count(F.lit(1)).alias("_n")).where(f"_n > {group}").select("_c"), "large")
+        if large.isEmpty():
             fit.append(todo)
             break
-        keys = ["low", "high", "node"]
-        fit.append(todo.join(large.select(keys), keys, "left_anti"))
-        hot = todo.join(large.select(keys), keys, "left_semi")
-        ends = hot.where("low = high")
-        settled.append(ends.select("anchor", "around", (-F.col("low")).alias("a"), (F.lit(span) - F.col("low")).alias("b")))
-        mid = F.floor((F.col("low") + F.col("high")) / 2).cast("int")
-        halves = F.array(F.struct(F.col("low").alias("l"), mid.alias("h")), F.struct((mid + 1).alias("l"), F.col("high").alias("h")))
-        cut = hot.where("low < high").withColumn("half", F.explode(halves)).withColumns({"low": F.col("half.l"), "high": F.col("half.h")}).drop("half")
-        fits = (F.col("lead") >= F.col("low")) & (F.octet_length("body") - F.col("lead") >= F.lit(span) - F.col("high"))
-        shared = F.substring("body", F.col("lead") - F.col("low") + 1, F.col("low") + F.lit(span) - F.col("high"))
-        todo = settle(cut.where(fits).withColumn("node", F.xxhash64("low", "high", shared)), "halved")
+        fit.append(todo.join(large, c("core") == c("_c"), "left_anti"))
+        hot = todo.join(large, c("core") == c("_c"), "left_semi")
+        mid = F.floor((c("near") + c("far")) / 2).cast("int")
+        half = F.explode(F.array(F.struct(c("near").alias("x"), mid.alias("y")), F.struct((mid + 1).alias("x"), c("far").alias("y"))))
+        cut = hot.withColumn("half", half).select("*", "half.x", "half.y", F.greatest("lo", "half.x").alias("l"), F.least("hi", "half.y").alias("h")).where("l <= h")
+        core = F.xxhash64("core", "x", "y", part_of(c("left"), c("hi") - c("x"), c("hi") - c("near")), part_of(c("right"), F.lit(0), c("far") - c("y")))
+        left, right = part_of(c("left"), c("hi") - c("h"), c("hi") - c("x")), part_of(c("right"), c("far") - c("y"), c("far") - c("l"))
+        named = cut.select("whole", "n", core.alias("core"), c("l").alias("lo"), c("h").alias("hi"), c("x").alias("near"), c("y").alias("far"), left.alias("left"), right.alias("right"))
+        todo = settle(judged(named.withColumn("part", F.xxhash64("core", "lo", "hi", "left", "right")), "part"), "halved")
+        settled.append(todo.where("NOT mixed").select("whole", (-c("hi")).alias("a"), (F.lit(span) - c("lo")).alias("b")))
+        todo = todo.where("mixed").drop("mixed")
     out = fit[0]
     for f in fit[1:]:
-        out = out.unionAll(f)
-    ready_made = None
-    for s in settled:
-        ready_made = s if ready_made is None else ready_made.unionAll(s)
-    return out, ready_made
+        out = out.unionByName(f)
+    return out, settled
 
 
 def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shard: int = SHARD_STRINGS) -> DataFrame:
@@ -270,28 +303,41 @@ def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shar
     if span < ANCHOR + 2 or span > 1000:
         raise ValueError(f"span: from {ANCHOR + 2} to 1000")
     slack = span - ANCHOR
-    keyed = docs.select("doc_id", F.xxhash64("text").alias("key"), "text")
+    keyed = docs.select("doc_id", F.hash("text").alias("key"), "text")
     ready(docs.sparkSession)
-    each = keyed.mapInArrow(placed(span), PLACES).select("doc_id", "key", F.explode(F.arrays_zip("at", "anchor", "around")).alias("x")).select("doc_id", "key", "x.at", "x.anchor", "x.around")
-    twice = each.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("around").alias("lo"), F.max("around").alias("hi")).where("n > 1").select("anchor", (F.col("lo") != F.col("hi")).alias("mixed"))
-    spots = settle(each.join(twice, "anchor"), "anchors")
-    same = spots.where("NOT mixed").select("doc_id", "key", F.greatest(F.col("at") - slack, F.lit(0)).alias("a"), (F.col("at") + span).alias("b"))
-    mixed = spots.where("mixed")
-    one = mixed.groupBy("anchor", "around").agg(F.min(F.struct(F.col("doc_id"), F.col("key"), F.col("at"))).alias("one"), F.count(F.lit(1)).alias("n"))
-    one = settle(one.select("anchor", "around", "one.*", "n"), "surroundings")
-    per_doc = one.groupBy(F.col("doc_id").alias("d"), F.col("key").alias("k")).agg(F.collect_list(F.struct("at", "anchor", "around")).alias("spots"))
-    cut = keyed.join(per_doc, keyed.doc_id.eqNullSafe(F.col("d")) & (keyed.key == F.col("k"))).dropDuplicates(["doc_id", "key"])
-    strings = settle(cut.select("text", "spots").mapInArrow(surroundings(span), "anchor long, around long, lead int, body binary"), "strings")
-    fit, settled = grouped(strings, span, group)
-    shards = max(1, -(-strings.count() // shard))
-    found = fit.withColumn("shard", F.pmod("node", F.lit(shards))).groupBy("shard").applyInPandas(matched(span), "anchor long, around long, a int, b int")
-    if settled is not None:
-        found = found.unionAll(settled)
-    often = one.where("n > 1").select("anchor", "around", F.lit(-slack).alias("a"), F.lit(span).alias("b"))
-    # Every range holds the anchor, so the ranges of a string are one.
-    per_string = found.unionAll(often).groupBy("anchor", "around").agg(F.min("a").alias("a"), F.max("b").alias("b"))
-    there = mixed.join(per_string, ["anchor", "around"])
-    other = there.select("doc_id", "key", F.greatest(F.col("at") + F.col("a"), F.lit(0)).alias("a"), (F.col("at") + F.col("b")).alias("b"))
+    columns = ("at", "low", "high", "anchor", "around")
+    each = keyed.mapInArrow(placed(span), PLACES).select("doc_id", "key", F.explode(F.arrays_zip(*columns)).alias("x")).select("doc_id", "key", *(f"x.{c}" for c in columns))
+    twice = each.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("around").alias("least"), F.max("around").alias("most")).where("n > 1").select("anchor", (F.col("least") != F.col("most")).alias("mixed"))
+    spots = settle(each.join(twice, "anchor").drop("anchor"), "anchors")
+    same = spots.where("NOT mixed").select("doc_id", "key", (F.col("at") - F.col("high")).alias("a"), (F.col("at") - F.col("low") + span).alias("b"))
+    mixed = spots.where("mixed").drop("mixed")
+    one = mixed.groupBy("around").agg(F.min(F.struct("doc_id", "key", "at", "low", "high")).alias("one"), F.count(F.lit(1)).alias("n"))
+    per_doc = one.groupBy(F.col("one.doc_id").alias("d"), F.col("one.key").alias("k")).agg(F.collect_list(F.struct("around", "one.at", "one.low", "one.high", "n")).alias("spots"))
+    cut = keyed.join(per_doc, keyed.doc_id.eqNullSafe(F.col("d")) & (keyed.key == F.col("k")))
+    strings = settle(cut.select("text", "spots").mapInArrow(strings_of(span), STRINGS), "strings")
+    fields = ("lo", "hi", "core", "whole")
+    nodes = strings.select("around", "n", F.explode(F.arrays_zip(*fields)).alias("x")).select("around", "n", *(f"x.{c}" for c in fields))
+    nodes = settle(judged(nodes, "whole"), "nodes")
+    sure = nodes.where("NOT mixed").select("around", (-F.col("hi")).alias("a"), (F.lit(span) - F.col("lo")).alias("b"))
+    unsure = nodes.where("mixed")
+    kinds = unsure.groupBy("whole").agg(F.min(F.struct("around", "core", "lo", "hi")).alias("x"), F.sum("n").alias("n")).select("whole", "n", "x.*")
+    sides = strings.select("around", F.col("lo").alias("los"), "left", "right").dropDuplicates(["around"])
+    near = (F.floor(F.col("lo") / BLOCK) * BLOCK).cast("int")
+    far = F.least(near + BLOCK - 1, F.lit(slack)).cast("int")
+    i = F.array_position("los", F.col("lo")).cast("int")
+    side = lambda c: F.element_at(c, i).alias(c)
+    blocks = settle(kinds.join(sides, "around").select("whole", "n", "core", "lo", "hi", near.alias("near"), far.alias("far"), side("left"), side("right"), F.col("whole").alias("part")), "blocks")
+    fit, settled = halved(blocks, span, group)
+    shards = max(1, -(-blocks.count() // shard))
+    found = fit.select("core", "part", "whole", "near", "far", "hi", "left", "right", F.pmod("core", F.lit(shards)).alias("shard")).groupBy("shard").applyInPandas(matched(span), "whole long, a int, b int")
+    often = blocks.where("n > 1").select("whole", (-F.col("hi")).alias("a"), (F.lit(span) - F.col("lo")).alias("b"))
+    # Every range holds the anchor, so the ranges of a block and of a string are one.
+    for s in [often, *settled]:
+        found = found.unionAll(s)
+    per_block = found.groupBy("whole").agg(F.min("a").alias("a"), F.max("b").alias("b"))
+    per_string = sure.unionAll(unsure.select("around", "whole").join(per_block, "whole").select("around", "a", "b"))
+    per_string = per_string.groupBy("around").agg(F.min("a").alias("a"), F.max("b").alias("b"))
+    other = mixed.join(per_string, "around").select("doc_id", "key", (F.col("at") + F.col("a")).alias("a"), (F.col("at") + F.col("b")).alias("b"))
     return same.unionAll(other).groupBy("doc_id", "key").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
 
 
@@ -338,7 +384,7 @@ def remove(docs: DataFrame, span: int = SPAN, text_out: bool = True, **how) -> D
     """All columns of ``docs`` (``text`` only if ``text_out``) with n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept_text."""
     has(docs, "doc_id", "text")
     found = repeated(docs, span, **how).select(F.col("doc_id").alias("_d"), F.col("key").alias("_k"), "spans")
-    rows = docs.join(found, docs["doc_id"].eqNullSafe(found["_d"]) & (F.xxhash64(docs["text"]) == found["_k"]), "left").select(*docs.columns, "spans")
+    rows = docs.join(found, docs["doc_id"].eqNullSafe(found["_d"]) & (F.hash(docs["text"]) == found["_k"]), "left").select(*docs.columns, "spans")
     kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if text_out or f.name != "text"]
     schema = ", ".join([*kinds, "n_bytes long, n_removed long, n_spans long, kept_sha256 string", *(["kept_text string"] if text_out else [])])
     return rows.mapInArrow(finished(text_out), schema)

@@ -75,7 +75,7 @@ def brute_repeats(rows, span=200):
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize("group", [4000, 2])
+@pytest.mark.parametrize("group", [8000, 2])
 def test_suffix_dedup(spark, docs, group):
     got = suffix_dedup.remove(docs.select("doc_id", "text"), text_out=False, group=group)
     assert sorted((tuple(r) for r in got.collect()), key=str) == brute_repeats(ROWS)
