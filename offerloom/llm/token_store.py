@@ -28,6 +28,8 @@ from .tokens import encoder
 
 SEGMENT_IDS = 1 << 20
 SAMPLE = 64
+#: Starts of more segments than this meet their segments by a shuffle.
+BROADCAST_SEGMENTS = 500_000
 SEGMENT = "part int, number int, n_docs long, n_ids long, width int, low_bits int, doc_ids array<long>, low binary, high binary, samples binary, ids binary"
 
 
@@ -85,7 +87,10 @@ def segments(path: str | None, end: int, width: int, segment_ids: int):
 
         def record() -> pa.RecordBatch:
             ends = EliasFano.of(np.cumsum([len(x) // 4 for x in ids]))
-            flat = np.frombuffer(b"".join(ids), dtype="<u4").astype(kind).tobytes()
+            wide = np.frombuffer(b"".join(ids), dtype="<u4")
+            if width == 2 and len(wide) and int(wide.max()) > 0xFFFF:
+                raise ValueError("width: ids above 65,535 need 4 bytes")
+            flat = wide.astype(kind).tobytes()
             values = [part, number, len(docs), len(flat) // width, width, ends.low_bits, docs, ends.low, ends.high, ends.samples.tobytes(), flat]
             kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()), *[pa.binary()] * 4]
             return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(values, kinds, strict=True)], [x.split()[0] for x in SEGMENT.split(", ")])
@@ -134,6 +139,8 @@ def read(spark: SparkSession, path: str) -> DataFrame:
     stored = spark.read.parquet(path)
     order = Window.orderBy("part", "number")
     before = stored.select("part", "number", "n_ids").select(F.col("part").alias("p"), F.col("number").alias("q"), (F.sum("n_ids").over(order) - F.col("n_ids")).alias("before"))
+    if before.count() <= BROADCAST_SEGMENTS:  # three numbers a segment; payloads then stay where they are
+        before = F.broadcast(before)
     both = stored.join(before, (F.col("part") == F.col("p")) & (F.col("number") == F.col("q"))).drop("p", "q")
     return both.mapInArrow(listed_docs, "doc_id long, start long, n_tokens long, ids_crc32 long")
 

@@ -62,12 +62,19 @@ class PieceEncoder:
         self.tokenize = self.tokenizer.model.tokenize
         self.wide_split = regex.compile(_tokenizer_assets.PATTERN).findall
         self.letters = byte_letters()
+        self.space = self.letters[32]
         self.known = Memory(self.piece, memory)
         self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
 
     def piece(self, piece: str) -> bytes:
-        mapped = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
-        return array("I", [t.id for t in self.tokenize(mapped)]).tobytes()
+        if piece.isascii() and piece.isprintable():
+            mapped = piece.replace(" ", self.space)
+        else:
+            mapped = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)
+        tokens = self.tokenize(mapped)
+        if len(tokens) == 1:
+            return tokens[0].id.to_bytes(4, "little")
+        return array("I", [t.id for t in tokens]).tobytes()
 
     def encode(self, text: str | None) -> bytes:
         """Ids of a whole text as little-endian unsigned 32-bit bytes; nothing for null or empty."""
