@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 
 
-def runs(batches: Iterator[pa.RecordBatch], limit: int = 2 << 20, text: str = "text") -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
+def runs(batches: Iterator[pa.RecordBatch], limit: int = 1 << 20, text: str = "text") -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
     """(rows, their texts as UTF-8; null is empty) with about ``limit`` bytes at most, a single longer text alone."""
     for batch in batches:
         column = batch.column(text).cast(pa.large_binary())

@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 from .batches import listed, runs
 from .components import components
 from .stage import has, ready, scratch, settle
+from .tokens import release
 from .words import BASE, mix, shingle_sets
 
 COORDINATES = 48
@@ -46,6 +47,7 @@ def multipliers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 def signed(k: int, coordinates: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         mul, add = multipliers(coordinates)
         for rows, texts in runs(batches):
             sets = shingle_sets(texts, k)

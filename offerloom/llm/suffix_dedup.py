@@ -27,25 +27,26 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .batches import listed, runs
-from .stage import has, ready, settle
+from .stage import has, ready, scratch, settle
+from .tokens import release
 from .words import BASE, BYTE_VALUE, INVERSE, mix, powers
 
 SPAN = 200
 ANCHOR = 64
 BLOCK = 35
-SHARD_STRINGS = 16_000
+SHARD_STRINGS = 6000
 #: Cores with more different blocks than this are halved.
-GROUP_STRINGS = 8000
+GROUP_STRINGS = 4000
 PLACES = "doc_id long, key int, at array<int>, low array<int>, high array<int>, anchor array<long>, around array<long>"
 STRINGS = "around long, n long, lo array<int>, hi array<int>, core array<long>, whole array<long>, left array<binary>, right array<binary>"
 #: The code that stands for a core.
 CORE = 257
+OURS = ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text", "spans", "_d", "_k")
 
 
 def sliding(x: np.ndarray, width: int, choose) -> np.ndarray:
@@ -102,7 +103,8 @@ def anchors_of(texts: list[bytes], span: int) -> list[tuple[np.ndarray, ...]]:
 
 def placed(span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in runs(batches, 1 << 20):
+        release()
+        for rows, texts in runs(batches):
             at = [i for i, t in enumerate(texts) if len(t) >= span]
             if not at:
                 continue
@@ -221,12 +223,18 @@ def shard_matches(left: list[bytes], right: list[bytes], core: np.ndarray, width
 
 
 def matched(span: int):
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
-        each = frame.drop_duplicates(["core", "part"]).reset_index(drop=True)
-        hi = each["hi"].to_numpy(dtype=np.int64)
-        block, t = shard_matches(list(each["left"]), list(each["right"]), each["core"].to_numpy(), (each["far"] - each["near"]).to_numpy(dtype=np.int64), hi)
-        found = pd.DataFrame({"block": block, "a": t - hi[block], "b": t - hi[block] + span}).groupby("block").agg({"a": "min", "b": "max"})
-        return frame[["whole", "core", "part"]].merge(each[["core", "part"]].join(found, how="inner"), on=["core", "part"])[["whole", "a", "b"]]
+    def run(table: pa.Table) -> pa.Table:
+        # ``part`` tells blocks, and with them their cores, apart.
+        _, first, which = np.unique(table.column("part").to_numpy(), return_index=True, return_inverse=True)
+        each = table.take(pa.array(first))
+        number = lambda c: each.column(c).to_numpy().astype(np.int64)
+        hi = number("hi")
+        block, t = shard_matches(each.column("left").to_pylist(), each.column("right").to_pylist(), number("core"), number("far") - number("near"), hi)
+        a, b = np.full(len(first), span, dtype=np.int64), np.full(len(first), -span, dtype=np.int64)
+        np.minimum.at(a, block, t - hi[block])
+        np.maximum.at(b, block, t - hi[block] + span)
+        hit = np.flatnonzero((a < b)[which])
+        return pa.table({"whole": table.column("whole").take(pa.array(hit)), "a": a[which[hit]].astype(np.int32), "b": b[which[hit]].astype(np.int32)})
 
     return run
 
@@ -298,8 +306,7 @@ def halved(blocks: DataFrame, span: int, group: int) -> tuple[DataFrame, list[Da
     return out, settled
 
 
-def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shard: int = SHARD_STRINGS) -> DataFrame:
-    """(doc_id, key, spans): byte ranges, maybe overlapping, of repeated strings; ``key`` is the text's hash."""
+def _repeated(docs: DataFrame, span: int, group: int, shard: int) -> DataFrame:
     if span < ANCHOR + 2 or span > 1000:
         raise ValueError(f"span: from {ANCHOR + 2} to 1000")
     slack = span - ANCHOR
@@ -329,7 +336,7 @@ def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shar
     blocks = settle(kinds.join(sides, "around").select("whole", "n", "core", "lo", "hi", near.alias("near"), far.alias("far"), side("left"), side("right"), F.col("whole").alias("part")), "blocks")
     fit, settled = halved(blocks, span, group)
     shards = max(1, -(-blocks.count() // shard))
-    found = fit.select("core", "part", "whole", "near", "far", "hi", "left", "right", F.pmod("core", F.lit(shards)).alias("shard")).groupBy("shard").applyInPandas(matched(span), "whole long, a int, b int")
+    found = fit.select("core", "part", "whole", "near", "far", "hi", "left", "right", F.pmod("core", F.lit(shards)).alias("shard")).groupBy("shard").applyInArrow(matched(span), "whole long, a int, b int")
     often = blocks.where("n > 1").select("whole", (-F.col("hi")).alias("a"), (F.lit(span) - F.col("lo")).alias("b"))
     # Every range holds the anchor, so the ranges of a block and of a string are one.
     for s in [often, *settled]:
@@ -341,6 +348,12 @@ def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shar
     return same.unionAll(other).groupBy("doc_id", "key").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
 
 
+def repeated(docs: DataFrame, span: int = SPAN, group: int = GROUP_STRINGS, shard: int = SHARD_STRINGS) -> DataFrame:
+    """(doc_id, key, spans): byte ranges, maybe overlapping, of repeated strings; ``key`` is the text's hash."""
+    with scratch(docs.sparkSession):
+        return settle(_repeated(docs, span, group, shard), "spans", keep=True)
+
+
 def kept_of(text: bytes, spans) -> tuple[bytes, int, int]:
     """(remaining bytes, bytes removed, maximal removed runs)."""
     parts, at, runs_, gone = [], 0, 0, 0
@@ -381,9 +394,13 @@ def finished(text_out: bool):
 
 
 def remove(docs: DataFrame, span: int = SPAN, text_out: bool = True, **how) -> DataFrame:
-    """All columns of ``docs`` (``text`` only if ``text_out``) with n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept_text."""
+    """All columns of ``docs`` (``text`` only if ``text_out``) with n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, kept_text.
+
+    Columns of ``docs`` that have one of these names are kept as ``own_<name>``.
+    """
     has(docs, "doc_id", "text")
-    found = repeated(docs, span, **how).select(F.col("doc_id").alias("_d"), F.col("key").alias("_k"), "spans")
+    docs = docs.withColumnsRenamed({c: f"own_{c}" for c in docs.columns if c in OURS})
+    found = repeated(docs.select("doc_id", "text"), span, **how).select(F.col("doc_id").alias("_d"), F.col("key").alias("_k"), "spans")
     rows = docs.join(found, docs["doc_id"].eqNullSafe(found["_d"]) & (F.hash(docs["text"]) == found["_k"]), "left").select(*docs.columns, "spans")
     kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if text_out or f.name != "text"]
     schema = ", ".join([*kinds, "n_bytes long, n_removed long, n_spans long, kept_sha256 string", *(["kept_text string"] if text_out else [])])
@@ -392,9 +409,8 @@ def remove(docs: DataFrame, span: int = SPAN, text_out: bool = True, **how) -> D
 
 def clean(docs: DataFrame, span: int = SPAN) -> DataFrame:
     """Documents with the repeated bytes cut out of ``text`` (and ``n_chars``, if there, counted again); none is dropped."""
-    ours = ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_text", "spans", "_d", "_k")
-    out = remove(docs.withColumnsRenamed({c: f"_own_{c}" for c in docs.columns if c in ours}), span)
-    new = {"text": F.col("kept_text"), "n_chars": F.length("kept_text").cast("long")} | {c: F.col(f"_own_{c}") for c in docs.columns if c in ours}
+    out = remove(docs, span)
+    new = {"text": F.col("kept_text"), "n_chars": F.length("kept_text").cast("long")} | {c: F.col(f"own_{c}") for c in docs.columns if c in OURS}
     return out.select(*(new.get(c, F.col(c)).alias(c) for c in docs.columns))
 
 

@@ -95,3 +95,8 @@ def encoder(path: str | None = None) -> PieceEncoder:
     if path not in _encoders:
         _encoders[path] = PieceEncoder(path)
     return _encoders[path]
+
+
+def release() -> None:
+    """Forgets all encoders: workers outlive stages, and other stages need the room."""
+    _encoders.clear()

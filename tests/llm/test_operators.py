@@ -75,7 +75,7 @@ def brute_repeats(rows, span=200):
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize("group", [8000, 2])
+@pytest.mark.parametrize("group", [4000, 2])
 def test_suffix_dedup(spark, docs, group):
     got = suffix_dedup.remove(docs.select("doc_id", "text"), text_out=False, group=group)
     assert sorted((tuple(r) for r in got.collect()), key=str) == brute_repeats(ROWS)
@@ -248,3 +248,11 @@ def test_policy_runs_to_its_end(spark):
         kept = quality_rules.apply_policy(t, policy)
         assert kept.columns == t.columns and sorted(r.failed_bits for r in kept.collect()) == ["x", "z"]
     assert quality_rules.apply_policy(t.limit(0)).count() == 0
+
+
+def test_suffix_dedup_clashing_columns(spark):
+    t = prose(80)
+    d = spark.createDataFrame([(1, t, "x", 7), (2, t, "y", 8), (3, "short", None, None)], "doc_id long, text string, spans string, n_bytes long")
+    out = {r.doc_id: r for r in suffix_dedup.clean(d).collect()}
+    assert list(out[1].asDict()) == d.columns and (out[1].text, out[1].spans, out[1].n_bytes) == ("", "x", 7) and out[3].text == "short"
+    assert {r.doc_id: r.n_bytes for r in suffix_dedup.remove(d).collect()} == {1: len(t), 2: len(t), 3: 5}
