@@ -24,7 +24,12 @@ from pyspark.sql import functions as F
 
 from .stage import has, ready
 
-TOKEN = re.compile(r"<!--.*?(?:-->|$)|<![^>]*>|<\?[^>]*>|<(script|style|noscript|template|textarea|select|option|svg|iframe)\b.*?(?:</\1\s*>|$)|<(/?)([a-zA-Z][a-zA-Z0-9]*)((?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*)>|[^<]+|<", re.S)
+# No part of a tag reaches past the next "<", so that broken markup costs no more than its length.
+TOKEN = re.compile(
+    r"<!--.*?(?:-->|$)|<![^<>]*>|<\?[^<>]*>|<(script|style|noscript|template|textarea|select|option|svg|iframe)\b.*?(?:</\1\s*>|$)"
+    r"|<(/?)([a-zA-Z][a-zA-Z0-9]*)((?:[^<>\"']|\"[^\"<]*\"|'[^'<]*')*+|[^<>]*+)>|[^<]+|<",
+    re.S,
+)
 NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 PART = re.compile(r"[a-z]+")
 INLINE = frozenset("a abbr b bdi bdo cite code data del dfn em font i ins kbd mark q s samp small span strong sub sup time tt u var wbr".split())
@@ -44,17 +49,18 @@ LABELLED = (
 )
 
 
-def parse(page: str) -> Iterator[tuple[str, str, tuple]]:
-    """(kind, value, features of each element around): kind is ``text`` (characters), ``tag`` or ``gap`` (a tag that parts blocks).
+def parse(page: str, enter, outside, labelled: bool = False) -> Iterator[tuple[str, str, object]]:
+    """(kind, value, state around): kind is ``text`` (characters), ``tag`` or ``gap`` (a tag that parts blocks).
 
-    An element's own tags count as inside it.
+    ``enter(state, features)`` is the state inside an element, ``outside`` that of the page; an element's own tags count as
+    inside it. Only in ``labelled`` pages the mark of the main text is read. One pass: open elements are looked through
+    only to be closed.
     """
-    stack: list[tuple[str, frozenset]] = []
-    around: tuple | None = ()  # of the stack as it is; None once it has changed
+    stack: list[tuple[str, object, bool]] = []  # name, state, whether inside a main element
+    opened: Counter = Counter()
     for m in TOKEN.finditer(page):
         name = m[3]
-        if around is None:
-            around = tuple(fs for _, fs in stack)
+        around, inside = (stack[-1][1], stack[-1][2]) if stack else (outside, False)
         if name is None:
             whole = m[0]
             if m[1] or (whole[0] == "<" and len(whole) > 1):
@@ -63,25 +69,24 @@ def parse(page: str) -> Iterator[tuple[str, str, tuple]]:
                 yield "text", whole, around
             continue
         name = name.lower()
-        here = around
         if m[2]:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == name:
-                    del stack[i:]
-                    around = None
+            while opened[name]:
+                last = stack.pop()[0]
+                opened[last] -= 1
+                if last == name:
                     break
         elif name not in VOID and not m[4].endswith("/"):
-            inside = any(n in MAIN for n, _ in stack)
             names = {name} if name not in LOOSE else set()
             for a, b, c in NAMED.findall(m[4]):
                 names.update("." + p for p in PART.findall((a or b or c).lower()))
-            if name not in LOOSE or names:
-                if not (name in INLINE and not names):
-                    stack.append((name, frozenset(("in:" if inside else "") + n for n in names)))
-            if "data-main" in m[4]:
-                stack[-1] = (name, stack[-1][1] | {"*"})
-            here = around = tuple(fs for _, fs in stack)
-        yield ("tag" if name in INLINE else "gap"), name, here
+            found = {("in:" if inside else "") + n for n in names}
+            if labelled and "data-main" in m[4]:
+                found.add("*")
+            if found or name not in LOOSE:
+                around = enter(around, frozenset(found))
+                stack.append((name, around, inside or name in MAIN))
+                opened[name] += 1
+        yield ("tag" if name in INLINE else "gap"), name, around
 
 
 def fit(pages=LABELLED, smooth: float = 0.25) -> tuple[dict[str, float], dict[str, float]]:
@@ -89,9 +94,8 @@ def fit(pages=LABELLED, smooth: float = 0.25) -> tuple[dict[str, float], dict[st
     word, tag = {True: Counter(), False: Counter()}, {True: Counter(), False: Counter()}
     for page in pages:
         main = False
-        for kind, value, around in parse(page):
+        for kind, value, around in parse(page, frozenset.union, frozenset(), labelled=True):
             if kind == "text":
-                around = {f for fs in around for f in fs}
                 main = "*" in around
                 n = len(value.split())
                 # Words of foreign elements inside the main text are no main text.
@@ -125,20 +129,29 @@ def weights() -> tuple[dict[str, float], dict[str, float]]:
     return _weights[0]
 
 
-def score_of(around: tuple, weight: dict[str, float]) -> float:
-    """1 for a word that nothing speaks against, else what speaks most against it."""
-    least = min((weight.get(f, weight.get(f.removeprefix("in:"), 0.0) if plain(f) in FOREIGN else 0.0) for fs in around for f in fs), default=0.0)
-    return 1.0 if least > -0.5 else min(least, -0.5)
+def cost_of(features: frozenset, weight: dict[str, float]) -> float:
+    """What speaks most against main text in an element's features."""
+    return min((weight.get(f, weight.get(f.removeprefix("in:"), 0.0) if plain(f) in FOREIGN else 0.0) for f in features), default=0.0)
+
 
+def entering(weight: dict[str, float]):
+    """The state in an element: (least weight around, whether a main element is around, whether words cost nothing).
+
+    Words cost nothing if the outermost element that speaks against main text stands inside one that speaks for it; a page's body is none.
+    """
+    known: dict = {}
 
-def held(around: tuple, weight: dict[str, float]) -> bool:
-    """Whether the outermost element that speaks against main text stands inside one that speaks for it; a page's body is none."""
-    inside = False
-    for fs in around:
-        if score_of((fs,), weight) < 0:
-            return inside
-        inside = inside or (fs.isdisjoint(("html", "body")) and any(weight.get(f, 0.0) > 0.5 or plain(f) in MAIN for f in fs))
-    return False
+    def enter(state: tuple, features: frozenset) -> tuple:
+        if features not in known:
+            main = features.isdisjoint(("html", "body")) and any(weight.get(f, 0.0) > 0.5 or plain(f) in MAIN for f in features)
+            known[features] = cost_of(features, weight), main
+        cost, main = known[features]
+        least, inside, free = state
+        if least <= -0.5:  # an outer element has settled it
+            return min(least, cost), inside, free
+        return min(least, cost), inside or (main and cost > -0.5), inside and cost <= -0.5
+
+    return enter
 
 
 def extract(page: str | None, learned=None) -> str:
@@ -146,30 +159,32 @@ def extract(page: str | None, learned=None) -> str:
     if not page:
         return ""
     weight, cost = learned or weights()
-    known: dict = {}  # (score of a word, whether it costs nothing) by what stands around
     items: list[tuple[float, str]] = []  # (score, characters; a space where blocks part)
     bare = True
-    for kind, value, around in parse(page):
-        if around not in known:
-            known[around] = score_of(around, weight), held(around, weight)
-        s, free = known[around]
+    for kind, value, (least, _, free) in parse(page, entering(weight), (0.0, False, False)):
         if kind == "text":
-            items.append((0.0 if free else s * len(value.split()), value if s > 0 else " "))
+            good = least > -0.5
+            items.append((0.0 if free else (1.0 if good else least) * len(value.split()), value if good else " "))
         else:
             bare = False
             items.append((0.0 if free else -cost.get(value, 0.1), " " if kind == "gap" else ""))
     if bare:
         return " ".join(html.unescape(page).split())
+    start, end = best_region([s for s, _ in items])
+    return " ".join(html.unescape("".join(t for _, t in items[start:end])).split())
+
+
+def best_region(scores: list[float]) -> tuple[int, int]:
+    """The first contiguous part with the largest positive sum, by one scan; (0, 0) if there is none."""
     best = run = 0.0
-    start = 0
-    region = (0, 0)
-    for i, (s, _) in enumerate(items):
+    start, region = 0, (0, 0)
+    for i, s in enumerate(scores):
         if run <= 0:
             run, start = 0.0, i
         run += s
         if run > best:
             best, region = run, (start, i + 1)
-    return " ".join(html.unescape("".join(t for _, t in items[slice(*region)])).split())
+    return region
 
 
 def extracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -180,10 +195,10 @@ def extracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def main_texts(pages: DataFrame) -> DataFrame:
-    """All columns but ``html``, and ``main_text``."""
+    """All columns but ``html``, and ``main_text``; a column of that name stays as ``own_main_text``."""
     has(pages, "html")
     ready(pages.sparkSession)
-    pages = pages.drop("main_text")
+    pages = pages.withColumnRenamed("main_text", "own_main_text")
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pages.schema.fields if f.name != "html")
     return pages.mapInArrow(extracted, f"{kinds}, main_text string" if kinds else "main_text string")
 

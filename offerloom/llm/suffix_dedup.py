@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from .batches import listed, runs
 from .stage import has, ready, scratch, settle
-from .tokens import release
+from .tokens import release, trim
 from .words import BASE, BYTE_VALUE, INVERSE, mix, powers
 
 SPAN = 200
@@ -389,6 +389,7 @@ def finished(text_out: bool):
                 columns["kept_text"] = pa.array([None if x else d[0].decode("utf-8", "ignore") for x, d in zip(null, done, strict=True)], pa.string())
             keep = [c for c in rows.schema.names if c != "spans" and (text_out or c != "text")]
             yield pa.RecordBatch.from_arrays([*(rows.column(c) for c in keep), *columns.values()], [*keep, *columns])
+        trim()
 
     return run
 

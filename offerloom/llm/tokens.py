@@ -9,6 +9,7 @@ such as an end-of-text mark, are matched before the pre-token split; a text that
 
 from __future__ import annotations
 
+import ctypes
 import re
 from array import array
 
@@ -97,6 +98,15 @@ def encoder(path: str | None = None) -> PieceEncoder:
     return _encoders[path]
 
 
+def trim() -> None:
+    """Hands freed memory back to the system, where the C library can."""
+    give = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if give:
+        give(0)
+
+
 def release() -> None:
     """Forgets all encoders: workers outlive stages, and other stages need the room."""
-    _encoders.clear()
+    if _encoders:
+        _encoders.clear()
+        trim()

@@ -256,3 +256,34 @@ def test_suffix_dedup_clashing_columns(spark):
     out = {r.doc_id: r for r in suffix_dedup.clean(d).collect()}
     assert list(out[1].asDict()) == d.columns and (out[1].text, out[1].spans, out[1].n_bytes) == ("", "x", 7) and out[3].text == "short"
     assert {r.doc_id: r.n_bytes for r in suffix_dedup.remove(d).collect()} == {1: len(t), 2: len(t), 3: 5}
+
+
+def test_html_broken_markup():
+    """Broken, nested and long pages end quickly and never raise; marks of labels in pages mean nothing."""
+    import time
+
+    e = html_extract.extract
+    assert e('<p data-main="1">hi there</p>') == "hi there" and e('<div><p data-main="1">x</p>y</div>') == "x y"
+    began = time.time()
+    for page in ("<a " + "'\"" * 4000, "<div>" * 20_000 + "words here", "<p x='" * 5000, "<!" * 20_000, "</div>" * 20_000, "<" * 20_000, "<b>" * 9000 + "</i>" * 9000, "<!--" * 5000, "<script>" * 5000):
+        assert isinstance(e(page), str)
+    long = "<article>" + "<p>one two three</p>" * 30_000 + "</article><footer>f g</footer>"
+    assert e(long) == " ".join(["one two three"] * 30_000) and time.time() - began < 20
+    assert e("<article>a<b c</article>") is not None and e("<div") == "<div"
+
+
+def test_html_best_region():
+    draw = random.Random(2)
+    for _ in range(300):
+        scores = [draw.choice((-2.0, -1.0, -0.5, 0.0, 0.5, 1.0, 2.0)) for _ in range(draw.randrange(12))]
+        a, b = html_extract.best_region(scores)
+        most = max((sum(scores[i:j]) for i in range(len(scores)) for j in range(i + 1, len(scores) + 1)), default=0.0)
+        assert sum(scores[a:b]) == max(most, 0.0)
+
+
+def test_html_tables(spark):
+    kind = "page_id long, url string, html string, main_text string"
+    assert html_extract.digest(spark.createDataFrame([], kind)).count() == 0
+    twice = spark.createDataFrame([(1, "u", "<article>a b</article>", "mine")] * 2, kind)
+    assert [r.text for r in html_extract.digest(twice).collect()] == ["a b"] * 2
+    assert {(r.main_text, r.own_main_text) for r in html_extract.main_texts(twice).collect()} == {("a b", "mine")}
