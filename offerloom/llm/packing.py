@@ -32,19 +32,22 @@ GROUP = 16_384
 
 @dataclass(frozen=True)
 class Capacity:
-    """What a sequence holds, and the weights of the three in the choice."""
+    """What a sequence holds, and the weights of the three in the choice.
+
+    A piece that exceeds the attention cost by itself stands alone in its sequence.
+    """
 
     tokens: int = 2048
     documents: int = 2048
     attention: int = 2048 * 2048
-    weights: tuple = (1.0, 0.0, 0.05)
+    weights: tuple = (1.0, 0.01, 0.05)
     choose: str = "norm"
 
     def __post_init__(self):
         if self.choose not in ("norm", "dot"):
             raise ValueError("choose: norm or dot")
-        if min(self.tokens, self.documents) < 1 or self.attention < self.tokens**2:
-            raise ValueError("capacities must hold one full piece")
+        if min(self.tokens, self.documents, self.attention) < 1:
+            raise ValueError("capacities: at least 1")
 
 
 def best_fit(lengths: np.ndarray, capacity: Capacity) -> tuple[np.ndarray, np.ndarray]:
@@ -144,9 +147,12 @@ def sequences(docs: DataFrame, capacity: Capacity | None = None, vocabulary: str
     """One row a sequence: sequence_id, n_ids, doc_ids, lengths and ids (little-endian unsigned 32-bit), in offset order."""
     capacity = capacity or Capacity()
     placed = pack(docs, capacity, vocabulary, end)
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").dropDuplicates(["doc_id"])
-    ids = slim.mapInArrow(encoded(vocabulary, capacity.tokens, end, True), "doc_id long, n_ids long, sums array<long>, ids binary").select("doc_id", "ids")
-    cut = placed.join(ids, "doc_id").withColumn("ids", F.substring("ids", (4 * F.col("start") + 1).cast("int"), (4 * F.col("length")).cast("int")))
+    slim = docs.select(F.col("doc_id").cast("long").alias("_d"), F.col("text")).dropDuplicates(["_d", "text"]).withColumnRenamed("_d", "doc_id")
+    ids = slim.mapInArrow(encoded(vocabulary, capacity.tokens, end, True), "doc_id long, n_ids long, sums array<long>, ids binary")
+    # A repeated id may have several texts: pieces tell them apart by their checksums.
+    each = ids.select(F.col("doc_id").alias("_d"), "ids", F.posexplode("sums").alias("_piece", "_sum")).dropDuplicates(["_d", "_piece", "_sum"])
+    both = placed.join(each, placed["doc_id"].eqNullSafe(each["_d"]) & (placed["piece"] == each["_piece"]) & (placed["ids_crc32"] == each["_sum"]))
+    cut = both.withColumn("ids", F.substring("ids", (4 * F.col("start") + 1).cast("int"), (4 * F.col("length")).cast("int")))
     in_order = cut.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "doc_id", "length", "ids"))).alias("x"))
     joined = F.aggregate("x", F.lit(b""), lambda a, p: F.concat(a, p["ids"]))
     return in_order.select("sequence_id", F.aggregate("x.length", F.lit(0).cast("long"), lambda a, v: a + v).alias("n_ids"), F.col("x.doc_id").alias("doc_ids"), F.col("x.length").alias("lengths"), joined.alias("ids"))

@@ -287,3 +287,64 @@ def test_html_tables(spark):
     twice = spark.createDataFrame([(1, "u", "<article>a b</article>", "mine")] * 2, kind)
     assert [r.text for r in html_extract.digest(twice).collect()] == ["a b"] * 2
     assert {(r.main_text, r.own_main_text) for r in html_extract.main_texts(twice).collect()} == {("a b", "mine")}
+
+
+@pytest.mark.parametrize("tokens, documents, attention", [(100, 1000, 10**6), (100, 3, 10**6), (100, 1000, 1500)])
+def test_best_fit_capacities(tokens, documents, attention):
+    """Every capacity binds when it is the tightest, and plain best-fit decreasing needs as many sequences."""
+    draw = np.random.default_rng(1)
+    lengths = draw.integers(1, 60, 400)
+    capacity = packing.Capacity(tokens, documents, attention)
+    where, offset = packing.best_fit(lengths, capacity)
+    full = False
+    for w in set(where.tolist()):
+        held = lengths[where == w]
+        assert held.sum() <= tokens and len(held) <= documents and (len(held) == 1 or (held**2).sum() <= attention)
+        assert sorted(offset[where == w].tolist()) == np.concatenate([[0], np.cumsum(held[np.argsort(offset[where == w])])[:-1]]).tolist()
+        full = full or len(held) == documents or (held**2).sum() > attention - 100
+    assert full or documents == 1000 and attention == 10**6
+    if documents == 1000 and attention == 10**6:
+        assert len(set(where.tolist())) <= 1.02 * -(-lengths.sum() // tokens) + 1
+
+
+def test_packing_against_library(spark, docs):
+    """Pieces, starts and checksums equal the library's ids; sequences are few and hold each text's own ids."""
+    from offerloom import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    want = []
+    for i, t in ROWS:
+        ids = np.array([*library.encode(t or "", add_special_tokens=False).ids, 0], dtype="<u4")
+        first = (len(ids) - 1) % 2048 + 1
+        cuts = [0, *range(first, len(ids), 2048), len(ids)]
+        want += [(i, k, a, b - a, zlib.crc32(ids[a:b].tobytes())) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True))]
+    rows = packing.digest(docs).collect()
+    assert sorted((tuple(r)[:5] for r in rows), key=str) == sorted(want, key=str)
+    assert len({r.sequence_id for r in rows}) <= -(-sum(w[3] for w in want) // 2048) + 1
+    twice = spark.createDataFrame([(1, "first text"), (1, "another text here"), (None, "no id")], "doc_id long, text string")
+    ids = b"".join(r.ids for r in packing.sequences(twice).collect())
+    texts = sorted(x for x in library.decode(np.frombuffer(ids, "<u4").tolist(), skip_special_tokens=False).split("!") if x)
+    assert texts == sorted(["first text", "another text here", "no id"])
+
+
+def test_store_edges(spark, tmp_path):
+    kind = "doc_id long, text string, ids binary, part int"
+    token_store.write(spark.createDataFrame([], kind), str(tmp_path / "none"))
+    assert token_store.read(spark, str(tmp_path / "none")).count() == 0
+    with pytest.raises(Exception, match="need 4 bytes"):
+        token_store.write(spark.createDataFrame([(1, "a", b"x", 3)], kind), str(tmp_path / "wide"), end=70_000)
+    assert token_counts.digest(spark.createDataFrame([], kind)).count() == 0
+
+
+def test_sharding_clashing_columns(spark):
+    d = spark.createDataFrame([(i, "same", i % 2, "r") for i in range(9)] + [(None, None, 1, None)], "doc_id long, text string, shard int, record string")
+    rows = sharding.shard(d, 3).collect()
+    assert sorted((r["shard"], r.slot) for r in rows) == [(s, k) for s in range(3) for k in range(4 if s == 0 else 3)]
+    assert sorted(str(r.record.doc_id) for r in rows) == sorted(map(str, [*range(9), None]))
+
+
+def test_quality_model_edges(spark):
+    d = spark.createDataFrame([(1, "a b", 0.3), (1, "a b", 0.4), (None, None, None)], "doc_id long, text string, score double")
+    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+    assert quality_model.digest(d, labels).count() == 3 and quality_model.digest(d.limit(0), labels).count() == 0
