@@ -13,7 +13,7 @@ from offerloom.functions.text import DEFAULT_RULES, code_key, drop_stopwords, sh
 
 #: A whole candidate in the code alphabet with a letter and a digit.
 CODE_ALPHABET = r"^[A-Z0-9][A-Z0-9 ./-]*$"
-BROADCAST_ROWS = 500_000
+BARE_FEATURE = "^(?:" + "|".join(r.regex for r in DEFAULT_RULES) + ")$"
 
 
 def offer_tokens(offers: DataFrame, fields=("title",), strip: bool = True, rules=DEFAULT_RULES, for_target: bool = False) -> DataFrame:
@@ -91,7 +91,8 @@ def candidates(offers: DataFrame, max_tokens: int = 3, manufacturer: str = "manu
 
 
 def is_mixed(candidate: Column) -> Column:
-    return candidate.rlike(CODE_ALPHABET) & candidate.rlike("[A-Z]") & candidate.rlike("[0-9]")
+    """In the code alphabet with a letter and a digit, and no bare feature value such as a voltage."""
+    return candidate.rlike(CODE_ALPHABET) & candidate.rlike("[A-Z]") & candidate.rlike("[0-9]") & ~candidate.rlike(BARE_FEATURE)
 
 
 def filter_candidates(cands: DataFrame, patterns: DataFrame | None = None) -> DataFrame:
@@ -99,9 +100,12 @@ def filter_candidates(cands: DataFrame, patterns: DataFrame | None = None) -> Da
     mixed = cands.where(is_mixed(F.col("candidate")))
     if patterns is None:
         return mixed
-    p = patterns.select(F.col("manufacturer").alias("_m"), "regex")
-    fits = (F.col("_m").isNull() | (F.col("_m") == mixed["manufacturer"])) & F.expr("candidate rlike regex")
-    return mixed.join(p, fits, "left_semi")
+    # A maker's patterns meet its candidates by an equi-join; the few for all makers are tried on each.
+    own = patterns.where("manufacturer IS NOT NULL").select(F.col("manufacturer").alias("_m"), "regex")
+    every = patterns.where("manufacturer IS NULL").agg(F.collect_set("regex").alias("_all"))
+    marked = mixed.crossJoin(F.broadcast(every)).withColumn("_hit", F.exists("_all", lambda r: F.call_function("rlike", F.col("candidate"), r)))
+    fits = (F.col("_m") == marked["manufacturer"]) & F.expr("candidate rlike regex")
+    return marked.where("_hit").drop("_all", "_hit").unionByName(marked.where("NOT _hit").join(own, fits, "left_semi").drop("_all", "_hit"))
 
 
 def shape_frequencies(cands: DataFrame) -> DataFrame:
@@ -125,6 +129,11 @@ def words_of(text: Column) -> Column:
     return tokenize(F.upper(text))
 
 
+def phrase(text: Column) -> Column:
+    """Its words with a blank around each, so that one phrase holds another only at word borders."""
+    return F.concat(F.lit(" "), F.array_join(words_of(text), " "), F.lit(" "))
+
+
 @dataclass
 class LocalIndex:
     """A corpus (page_id, text): queries meet pages through the query's rarest token, then are looked up as whole phrases."""
@@ -138,8 +147,7 @@ class LocalIndex:
         asked = queries.select("query").distinct()
         each = asked.select("query", F.explode(F.array_distinct(words_of(F.col("query")))).alias("token"))
         rarest = each.join(df, "token").groupBy("query").agg(F.min(F.struct("df", "token")).alias("r")).select("query", F.col("r.token").alias("token"))
-        phrase = lambda w: F.concat(F.lit(" "), F.array_join(w, " "), F.lit(" "))
-        at = rarest.join(post, "token").join(pages, "page_id").where(F.contains(phrase(F.col("w")), phrase(words_of(F.col("query")))))
+        at = rarest.join(post, "token").join(pages, "page_id").where(F.contains(phrase(F.col("text")), phrase(F.col("query"))))
         order = Window.partitionBy("query").orderBy(F.size(F.array_distinct("w")), "page_id")
         return at.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top_k).select("query", "rank", F.col("text").alias("snippet"))
 
@@ -178,7 +186,7 @@ def score_candidates(cands: DataFrame, search, top_k: int = 10) -> DataFrame:
     hits = search.search(cands.select(F.col("candidate").alias("query")), top_k)
     names = cands.select("candidate", "manufacturer").where("manufacturer IS NOT NULL").distinct()
     per = names.join(hits, F.col("candidate") == F.col("query")).groupBy("candidate", "manufacturer").agg(
-        F.count(F.lit(1)).alias("n_hits"), F.avg(F.array_contains(words_of(F.col("snippet")), F.upper("manufacturer")).cast("double")).alias("score")
+        F.count(F.lit(1)).alias("n_hits"), F.avg(F.contains(phrase(F.col("snippet")), phrase(F.col("manufacturer"))).cast("double")).alias("score")
     )
     out = cands.join(per, ["candidate", "manufacturer"], "left")
     return out.withColumns({"n_hits": F.coalesce("n_hits", F.lit(0)).cast("long"), "score": F.coalesce("score", F.lit(0.0))})

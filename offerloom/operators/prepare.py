@@ -26,15 +26,18 @@ def clean_manufacturers(offers: DataFrame, dictionary: DataFrame, synonyms: Data
     those that neither names nor synonyms explain meet the dictionary by similarity.
     """
     names = offers.where(F.col(column).isNotNull()).select(F.col(column).alias("spelling")).distinct().withColumn("key", name_key(F.col("spelling")))
-    known = dictionary.select(F.col("name"), name_key(F.col("name")).alias("key"))
+    # One name a key: names and aliases that differ in case or suffix only must not multiply offers.
+    known = dictionary.where("name IS NOT NULL").groupBy(name_key(F.col("name")).alias("key")).agg(F.min("name").alias("name"))
     exact = names.join(known.withColumnRenamed("name", "exact"), "key", "left")
     if synonyms is None:
         synonyms = dictionary.sparkSession.createDataFrame([], "alias string, name string")
-    alias = synonyms.select(name_key(F.col("alias")).alias("key"), F.col("name").alias("synonym"))
+    alias = synonyms.where("alias IS NOT NULL").groupBy(name_key(F.col("alias")).alias("key")).agg(F.min("name").alias("synonym"))
     both = exact.join(alias, "key", "left")
     grams = lambda c: char_ngrams(c, 3)
     left = both.where("exact IS NULL AND synonym IS NULL").select("spelling", grams(F.col("key")).alias("g"))
-    sim = left.join(known.select("name", grams(F.col("key")).alias("h")), F.arrays_overlap("g", "h")).withColumn("sim", trigram_dice(F.col("g"), F.col("h"))).where(F.col("sim") >= min_sim)
+    names_by_gram = known.select("name", grams(F.col("key")).alias("h")).withColumn("gram", F.explode("h"))
+    met = left.withColumn("gram", F.explode("g")).join(names_by_gram, "gram").drop("gram").dropDuplicates(["spelling", "name"])
+    sim = met.withColumn("sim", trigram_dice(F.col("g"), F.col("h"))).where(F.col("sim") >= min_sim)
     order = Window.partitionBy("spelling").orderBy(F.col("sim").desc(), "name")
     near = sim.withColumn("_r", F.row_number().over(order)).where("_r = 1").select("spelling", F.col("name").alias("similar"))
     done = both.join(near, "spelling", "left").select(
@@ -57,14 +60,21 @@ def cluster_spellings(names: DataFrame, min_sim: float = 0.6) -> DataFrame:
 
 
 def fill_manufacturer(offers: DataFrame, dictionary: DataFrame, fields=("title", "description"), column: str = "manufacturer") -> DataFrame:
-    """``manufacturer`` completed where null: the first dictionary name among the tokens of the fields, field by field."""
-    key = dictionary.select(F.col("name").alias("_name"), F.upper("name").alias("token"))
+    """``manufacturer`` completed where null: the first dictionary name among the runs of tokens of the fields, field by field; the longer of two that begin together."""
+    tokens_of = lambda c: tokenize(F.upper(c))
+    key = dictionary.groupBy(F.array_join(tokens_of("name"), " ").alias("run")).agg(F.min("name").alias("_name"), F.max(F.size(tokens_of("name"))).alias("_n")).where("_n > 0")
+    longest = key.agg(F.max("_n")).first()[0] or 0
     missing = offers.where(F.col(column).isNull())
     each = None
     for order, f in enumerate(fields):
-        one = missing.select("offer_id", F.lit(order).alias("o"), F.posexplode(tokenize(F.upper(f))).alias("pos", "token"))
-        each = one if each is None else each.unionAll(one)
-    found = each.join(key, "token").groupBy("offer_id").agg(F.min(F.struct("o", "pos", "_name")).alias("m")).select("offer_id", F.col("m._name").alias("_found"))
+        at = missing.select("offer_id", tokens_of(f).alias("t"))
+        for n in range(1, longest + 1):
+            starts = F.when(F.size("t") >= n, F.sequence(F.lit(0), F.size("t") - n)).otherwise(F.array().cast("array<int>"))
+            one = at.select("offer_id", F.lit(order).alias("o"), F.lit(-n).alias("shorter"), "t", F.explode(starts).alias("pos")).select("offer_id", "o", "pos", "shorter", F.array_join(F.slice("t", F.col("pos") + 1, n), " ").alias("run"))
+            each = one if each is None else each.unionAll(one)
+    if each is None:
+        return offers
+    found = each.join(key, "run").groupBy("offer_id").agg(F.min(F.struct("o", "pos", "shorter", "_name")).alias("m")).select("offer_id", F.col("m._name").alias("_found"))
     return offers.join(found, "offer_id", "left").withColumn(column, F.coalesce(column, "_found")).drop("_found")
 
 

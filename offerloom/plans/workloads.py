@@ -37,7 +37,7 @@ OWN = f"{TOKENS}, held AS (SELECT DISTINCT offer_id, manufacturer, unnest(w || d
 KEPT = f"{OWN}, pos AS (SELECT offer_id, manufacturer, unnest(w) AS token, unnest(range(len(w))) AS p FROM tok), kept AS (SELECT offer_id, manufacturer, list(token ORDER BY p) AS k FROM pos JOIN own USING (token, manufacturer) WHERE 2 * n_tm >= n_t GROUP BY 1, 2)"
 RUNS = " UNION ALL ".join(f"SELECT offer_id, manufacturer, {k} AS n_tokens, i AS first, array_to_string(k[i + 1 : i + {k}], ' ') AS candidate FROM (SELECT *, unnest(range(len(k) - {k - 1})) AS i FROM kept WHERE len(k) >= {k})" for k in (1, 2, 3))
 CANDS = f"{KEPT}, cand AS (SELECT offer_id, manufacturer, n_tokens, candidate, cast(min(first) AS int) AS first FROM ({RUNS}) GROUP BY ALL)"
-MIXED = f"{CANDS}, mixed AS (SELECT * FROM cand WHERE regexp_matches(candidate, '^[A-Z0-9][A-Z0-9 ./-]*$') AND regexp_matches(candidate, '[A-Z]') AND regexp_matches(candidate, '[0-9]'))"
+MIXED = f"{CANDS}, mixed AS (SELECT * FROM cand WHERE regexp_matches(candidate, '^[A-Z0-9][A-Z0-9 ./-]*$') AND regexp_matches(candidate, '[A-Z]') AND regexp_matches(candidate, '[0-9]') AND NOT regexp_matches(candidate, '{codes.BARE_FEATURE}'))"
 SHAPE = "regexp_replace(regexp_replace(regexp_replace({}, '[a-z]', 'a', 'g'), '[A-Z]', 'A', 'g'), '[0-9]', '9', 'g')"
 PHRASE = f"' ' || array_to_string(regexp_extract_all(upper({{}}), '{WORDS}'), ' ') || ' '"
 HITS = (
@@ -144,10 +144,10 @@ def strip_features(spark, sf_dir):
     return offers_of(spark, sf_dir).select("offer_id", X.strip_features(F.coalesce("title", L(""))).alias("clean"))
 
 
-@query("SELECT " + ", ".join(f"cast(sum(len(regexp_extract_all(text, '{r.regex}'))) AS bigint) AS n_{r.kind}" for r in X.DOC_RULES[:3]) + " FROM documents")
+@query("SELECT " + ", ".join(f"cast(sum(len(regexp_extract_all(text, '{r.regex}'))) AS bigint) AS n_{r.kind}" for r in X.DOC_RULES) + " FROM documents")
 def document_feature_counts(spark, sf_dir):
     d = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return d.agg(*(F.sum(F.size(F.regexp_extract_all("text", L(r.regex), L(0)))).alias(f"n_{r.kind}") for r in X.DOC_RULES[:3]))
+    return d.agg(*(F.sum(F.size(F.regexp_extract_all("text", L(r.regex), L(0)))).alias(f"n_{r.kind}") for r in X.DOC_RULES))
 
 
 @query(f"{OWN} SELECT token, manufacturer, n_tm, n_t FROM own")
@@ -272,7 +272,17 @@ def hazard_offers(spark, sf_dir):
     return o.groupBy("v").agg(F.count(L(1)).alias("n"), F.count("product_code").alias("n_code"), F.count_if(X.code_key(C("product_code")) == X.code_key(C("true_code"))).alias("n_right"))
 
 
-@query(None)
+GRAMS = "list_distinct([substr(lower('##' || {0} || '##'), i, 3) for i in range(1, length({0}) + 3)])"
+NAME_KEY = r"trim(regexp_replace(regexp_replace(upper({0}), '[^A-Z0-9 ]', '', 'g'), '\b(?:" + "|".join(prepare.SUFFIXES) + r")\b', '', 'g'))"
+CLEAN = (
+    f"{OFFERS}, maker AS (SELECT name, {NAME_KEY.format('name')} AS k FROM (SELECT unnest({list(MAKERS)}) AS name)), spelled AS (SELECT DISTINCT manufacturer_raw, {NAME_KEY.format('manufacturer_raw')} AS k FROM offers WHERE manufacturer_raw IS NOT NULL), "
+    f"near AS (SELECT manufacturer_raw, name, 2 * len(list_intersect(g, h)) / (len(g) + len(h)) AS sim FROM (SELECT manufacturer_raw, name, {GRAMS.format('s.k')} AS g, {GRAMS.format('m.k')} AS h FROM spelled AS s CROSS JOIN maker AS m)), "
+    "best AS (SELECT manufacturer_raw, name AS alike FROM near WHERE sim >= 0.6 QUALIFY row_number() OVER (PARTITION BY manufacturer_raw ORDER BY sim DESC, name) = 1), "
+    "clean AS (SELECT s.manufacturer_raw, coalesce(m.name, alike, s.manufacturer_raw) AS cleaned, CASE WHEN m.name IS NOT NULL THEN 'exact' WHEN alike IS NOT NULL THEN 'similar' ELSE 'own' END AS method FROM spelled AS s LEFT JOIN maker AS m ON m.k = s.k LEFT JOIN best AS b ON b.manufacturer_raw = s.manufacturer_raw)"
+)
+
+
+@query(f"{CLEAN} SELECT v, method, count(*) AS n, count(*) FILTER (cleaned = true_maker) AS n_right FROM offers LEFT JOIN clean USING (manufacturer_raw) GROUP BY 1, 2")
 def clean_manufacturers(spark, sf_dir):
     o = prepare.clean_manufacturers(derive_offers(spark, sf_dir), dictionary(spark), synonyms(spark))
     return o.groupBy("v", "method").agg(F.count(L(1)).alias("n"), F.count_if(C("manufacturer") == C("true_maker")).alias("n_right"))
@@ -321,7 +331,10 @@ def mllib_categories(spark, sf_dir):
     return evaluate.label_accuracy(prepare.mllib_nb(offers_of(spark, sf_dir).select("offer_id", "title", "category")), "category", "predicted")
 
 
-@query(None)
+LOWER_MAKERS = tuple(x.lower() for x in MAKERS)
+
+
+@query(f"{CLEAN}, named AS (SELECT category, true_maker, coalesce(lower(cleaned), list_filter({LOW.format('title')}, lambda x: x IN {LOWER_MAKERS})[1], list_filter({LOW.format('description')}, lambda x: x IN {LOWER_MAKERS})[1]) AS got FROM offers LEFT JOIN clean USING (manufacturer_raw)) SELECT category, count(*) AS n, count(*) FILTER (got = lower(true_maker)) AS n_right, avg((got = lower(true_maker))::double) AS accuracy FROM named GROUP BY 1")
 def prepared_offers(spark, sf_dir):
     """Cleaned and completed makers against the true ones."""
     o = prepare.preprocess(derive_offers(spark, sf_dir), dictionary(spark), synonyms(spark))
@@ -420,12 +433,12 @@ def training_sample_stats(spark, sf_dir):
     return sample_of(spark, sf_dir).groupBy("category", "label").agg(F.count(L(1)).alias("n"))
 
 
-@query(None)
+@query(f"{COSINE}, pool AS (SELECT category, same_upc::int AS label, row_number() OVER (PARTITION BY category ORDER BY md5(id_a || ':' || id_b || ':7'), id_a, id_b) AS r FROM pair) SELECT category, label, count(*) AS n FROM pool WHERE r <= 1000 GROUP BY 1, 2")
 def training_sample_random(spark, sf_dir):
     return sample_of(spark, sf_dir, strategy="random").groupBy("category", "label").agg(F.count(L(1)).alias("n"))
 
 
-@query(None)
+@query(f"{COSINE}, pool AS (SELECT category, same_upc::int AS label, row_number() OVER (PARTITION BY category ORDER BY md5(id_a || ':' || id_b || ':7'), id_a, id_b) AS r FROM pair WHERE sim >= 0.3) SELECT category, label, count(*) AS n FROM pool WHERE r <= 1000 GROUP BY 1, 2")
 def training_sample_threshold(spark, sf_dir):
     return sample_of(spark, sf_dir, strategy="threshold").groupBy("category", "label").agg(F.count(L(1)).alias("n"))
 
@@ -586,7 +599,7 @@ def document_exact_copies(spark, sf_dir):
     return d.select(C("doc_id").alias("id_a"), "h").join(d.select(C("doc_id").alias("id_b"), "h"), "h").where("id_a < id_b").select("id_a", "id_b")
 
 
-@query(None)
+@query(f"{DOCS.replace('WITH d', 'WITH RECURSIVE d', 1)}, e AS (SELECT id_a AS x, id_b AS y FROM near UNION SELECT id_b, id_a FROM near), walk AS (SELECT x AS node, x AS seen FROM e UNION SELECT node, y FROM walk JOIN e ON seen = x) SELECT node, min(seen) AS cluster_id FROM walk GROUP BY 1")
 def document_clusters(spark, sf_dir):
     return matching.connected_components(near_documents(spark, sf_dir))
 
@@ -634,7 +647,10 @@ def upc_baseline(spark, sf_dir):
     return q.select("category", "n_decided", "tp")
 
 
-@query(None)
+JUDGED = f"t AS (SELECT category, {N2} AS n_reference FROM (SELECT category, {{0}}, count(*) AS n FROM offers GROUP BY 1, 2) GROUP BY 1), k AS (SELECT category, count(*) AS n_decided, count(*) FILTER (ok) AS tp FROM d GROUP BY 1), judged AS (SELECT category, n_reference, coalesce(n_decided, 0) AS n_decided, coalesce(tp, 0) AS tp, tp / n_decided AS p, coalesce(tp, 0) / n_reference AS r, 2 * tp / (n_decided + n_reference) AS f FROM t LEFT JOIN k USING (category))"
+
+
+@query(f"{BEST}, d AS (SELECT a.category, a.bundle_id = b.bundle_id AS ok FROM coded AS a JOIN coded AS b ON a.manufacturer = b.manufacturer AND {KEY.format('a.product_code')} = {KEY.format('b.product_code')} AND a.offer_id < b.offer_id), {JUDGED.format('bundle_id')} SELECT category, n_reference, n_decided, tp, round(p, 6) AS p, round(r, 6) AS r, round(f, 6) AS f FROM judged")
 def code_only_baseline(spark, sf_dir):
     o = coded_of(spark, sf_dir)
     return rounded(evaluate.match_quality(matching.code_only(o).withColumn("is_match", L(True)), reference(o, "bundle_id")), "p", "r", "f")
@@ -671,14 +687,14 @@ def mapping_overlap(spark, sf_dir):
     return evaluate.compare_mappings(offers_of(spark, sf_dir), "upc", "bundle_id", ["category"])
 
 
-@query(None)
+@query(f"{FIX_SQL.replace(', d AS (SELECT', ', every AS (SELECT', 1)}, d AS (SELECT category, same AS ok FROM every WHERE round(score, 9) > 0), {JUDGED.format('upc')} SELECT accessory, round(avg(coalesce(f, 0)), 6) AS avg_f, count(*) AS n_categories FROM judged JOIN (SELECT DISTINCT category, accessory FROM offers) USING (category) GROUP BY 1")
 def macro_average(spark, sf_dir):
     o, d = fixed_decisions(spark, sf_dir)
-    q = evaluate.match_quality(d, reference(o, "upc")).join(o.select("category", "accessory").distinct(), "category")
+    q = evaluate.match_quality(d.withColumn("is_match", F.round("score", 9) > 0), reference(o, "upc")).join(o.select("category", "accessory").distinct(), "category")
     return rounded(evaluate.macro_average(q, ["accessory"]), "avg_f")
 
 
-@query(None)
+@query(f"{BEST}, first AS (SELECT offer_id, candidate FROM mixed QUALIFY row_number() OVER (PARTITION BY offer_id ORDER BY n_tokens DESC, first, candidate) = 1), both_ AS (SELECT category, true_code, product_code, candidate FROM coded LEFT JOIN first USING (offer_id)), x AS (SELECT category, 2 * count(*) FILTER ({KEY.format('candidate')} = {KEY.format('true_code')}) / (count(candidate) + count(true_code)) AS f_a, 2 * count(*) FILTER ({KEY.format('product_code')} = {KEY.format('true_code')}) / (count(product_code) + count(true_code)) AS f_b FROM both_ GROUP BY 1) SELECT category, round(f_a, 6) AS f_a, round(f_b, 6) AS f_b, round(f_b - f_a, 6) AS gain FROM x")
 def verification_uplift(spark, sf_dir):
     """F of codes with and without web verification, by category."""
     o = offers_of(spark, sf_dir)
@@ -686,7 +702,14 @@ def verification_uplift(spark, sf_dir):
     return rounded(evaluate.uplift(plain_codes, codes.code_quality(coded_of(spark, sf_dir), ["category"])), "f_a", "f_b", "gain")
 
 
-@query(None)
+@query(f"{FIX_SQL.replace(', d AS (SELECT', ', every AS (SELECT', 1)}, d AS (SELECT category, same AS ok FROM every WHERE round(score, 9) > 0), {JUDGED.format('upc')}, z AS (SELECT accessory, cast(sum(tp) AS bigint) AS tp, cast(sum(n_decided) AS bigint) AS n_decided, cast(sum(n_reference) AS bigint) AS n_reference FROM judged JOIN (SELECT DISTINCT category, accessory FROM offers) USING (category) GROUP BY 1) SELECT accessory, tp, n_decided, n_reference, round(tp / n_decided, 6) AS p, round(tp / n_reference, 6) AS r, round(2 * tp / (n_decided + n_reference), 6) AS f FROM z")
+def micro_average(spark, sf_dir):
+    o, d = fixed_decisions(spark, sf_dir)
+    q = evaluate.match_quality(d.withColumn("is_match", F.round("score", 9) > 0), reference(o, "upc")).join(o.select("category", "accessory").distinct(), "category")
+    return rounded(evaluate.micro_average(q, ["accessory"]), "p", "r", "f")
+
+
+@query(f"{OFFERS} SELECT offer_id, title, round(len(list_intersect(x, y)) / (len(x) + len(y) - len(list_intersect(x, y))), 6) AS sim FROM (SELECT o.offer_id, o.title, list_distinct({LOW.format('o.title')}) AS x, list_distinct({LOW.format('p.title')}) AS y FROM offers AS o JOIN (SELECT * FROM offers ORDER BY offer_id LIMIT 1) AS p ON o.manufacturer = p.manufacturer AND o.category = p.category AND o.offer_id <> p.offer_id) ORDER BY len(list_intersect(x, y)) / (len(x) + len(y) - len(list_intersect(x, y))) DESC, offer_id LIMIT 10")
 def similar_to_first(spark, sf_dir):
     """Top-k report: the offers most similar to the one with the smallest id."""
     o = offers_of(spark, sf_dir)

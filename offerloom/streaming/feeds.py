@@ -16,6 +16,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from offerloom.functions.text import features, strip_features
 from offerloom.operators import matching
 from offerloom.plans.registry import query
+from offerloom.plans.workloads import PAIRS
 from offerloom.sources.derived import derive_offers
 
 C, L = F.col, F.lit
@@ -116,7 +117,7 @@ def match_batches(new: DataFrame, stored: DataFrame, keys=("manufacturer", "cate
     return across.unionAll(inner)
 
 
-@query(None)
+@query(f"{PAIRS} SELECT id_a, id_b FROM pair")
 def incremental_matching(spark, sf_dir):
     """Two feeds one after the other give the pairs of one batch over both."""
     o = matching.settle(derive_offers(spark, sf_dir).select("offer_id", C("true_maker").alias("manufacturer"), "category"), "offers")

@@ -23,7 +23,7 @@ def test_candidates_and_shapes(spark):
     got = [c.text for c in one(spark, codes.generate_candidates(F.array(*map(F.lit, "abcd")), 3))]
     assert got == ["a", "b", "c", "d", "a b", "b c", "c d", "a b c", "b c d"]
     assert one(spark, X.shape_of(F.lit("HL-XF51a"))) == "AA-AA99a"
-    for c, ok in {"HL-XF51": True, "DV-DA00": True, "7.2V": True, "680mAh": False, "for": False, "2024": False}.items():
+    for c, ok in {"HL-XF51": True, "DV-DA00": True, "7.2V": False, "10W": False, "L100 B7": True, "680mAh": False, "for": False, "2024": False}.items():
         assert one(spark, codes.is_mixed(F.lit(c))) is ok, c
     assert one(spark, X.code_key(F.lit("hl-xf 51"))) == "HLXF51"
 
@@ -84,3 +84,28 @@ def test_tiles_and_components(spark):
 def test_jaro_winkler():
     assert jaro_winkler_value("MARTHA", "MARHTA") == pytest.approx(0.9611, abs=1e-4)
     assert jaro_winkler_value("", "x") == 0.0
+
+
+def test_makers_of_several_words(spark):
+    """Makers are found, completed and verified as whole names; names with one key do not multiply offers."""
+    from offerloom.operators import prepare
+
+    names = spark.createDataFrame([("Acme",), ("Acme Tools",), ("Acme Inc",), ("acme",), (None,)], "name string")
+    rows = [(1, "acme inc.", "x"), (2, "Acne Tools", "y"), (3, None, "Drill by ACME tools X1"), (4, None, "Acme X2"), (5, None, "Tools acmes")]
+    offers = spark.createDataFrame(rows, "offer_id long, manufacturer_raw string, title string").withColumn("description", F.lit(None).cast("string"))
+    same = spark.createDataFrame([("ACME INC", "Acme"), ("Acme, Inc.", "Acme")], "alias string, name string")
+    clean = prepare.clean_manufacturers(offers, names, same)
+    assert clean.count() == 5
+    done = {r.offer_id: r.manufacturer for r in prepare.fill_manufacturer(clean, names).collect()}
+    assert done[1] in ("Acme", "Acme Inc") and (done[2], done[3], done[5]) == ("Acme Tools", "Acme Tools", None) and done[4] in ("Acme", "acme")
+    cands = spark.createDataFrame([(1, "Acme Tools", "X1", 1, 0), (2, "Acme", "X1", 1, 0), (3, "Tool", "X1", 1, 0)], "offer_id long, manufacturer string, candidate string, n_tokens int, first int")
+    hits = spark.createDataFrame([("X1", 1, "The X1 of Acme-free Acme Tools"), ("X1", 2, "X1 manual")], "query string, rank int, snippet string")
+    assert {r.manufacturer: r.score for r in codes.score_candidates(cands, codes.ReplayTable(hits)).collect()} == {"Acme Tools": 0.5, "Acme": 0.5, "Tool": 0.0}
+
+
+def test_patterns_decide(spark):
+    cands = spark.createDataFrame([(1, "A", "AB-12"), (2, "A", "X9"), (3, "B", "AB-12"), (4, "B", "77X"), (5, None, "77X")], "offer_id long, manufacturer string, candidate string")
+    patterns = spark.createDataFrame([("A", "^[A-Z]{2}-[0-9]{2}$"), (None, "^[0-9]{2}[A-Z]$")], "manufacturer string, regex string")
+    assert sorted(r.offer_id for r in codes.filter_candidates(cands, patterns).collect()) == [1, 4, 5]
+    assert sorted(r.offer_id for r in codes.filter_candidates(cands, patterns.where("manufacturer = 'A'")).collect()) == [1]
+    assert codes.filter_candidates(cands).count() == 5
