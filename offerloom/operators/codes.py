@@ -141,14 +141,15 @@ class LocalIndex:
     corpus: DataFrame
 
     def search(self, queries: DataFrame, top_k: int = 10) -> DataFrame:
-        pages = self.corpus.select("page_id", "text", words_of(F.col("text")).alias("w"))
-        post = pages.select("page_id", F.explode(F.array_distinct("w")).alias("token"))
+        # Words and phrases are made once a page, before pages meet queries.
+        pages = self.corpus.select("page_id", "text", words_of(F.col("text")).alias("w")).select("page_id", "text", F.array_distinct("w").alias("own"), F.concat(F.lit(" "), F.array_join("w", " "), F.lit(" ")).alias("words"))
+        post = pages.select("page_id", F.explode("own").alias("token"))
         df = post.groupBy("token").agg(F.count(F.lit(1)).alias("df"))
         asked = queries.select("query").distinct()
         each = asked.select("query", F.explode(F.array_distinct(words_of(F.col("query")))).alias("token"))
-        rarest = each.join(df, "token").groupBy("query").agg(F.min(F.struct("df", "token")).alias("r")).select("query", F.col("r.token").alias("token"))
-        at = rarest.join(post, "token").join(pages, "page_id").where(F.contains(phrase(F.col("text")), phrase(F.col("query"))))
-        order = Window.partitionBy("query").orderBy(F.size(F.array_distinct("w")), "page_id")
+        rarest = each.join(df, "token").groupBy("query").agg(F.min(F.struct("df", "token")).alias("r")).select("query", phrase(F.col("query")).alias("sought"), F.col("r.token").alias("token"))
+        at = rarest.join(post, "token").join(pages.select("page_id", "text", "words", F.size("own").alias("n")), "page_id").where(F.contains(F.col("words"), F.col("sought")))
+        order = Window.partitionBy("query").orderBy("n", "page_id")
         return at.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top_k).select("query", "rank", F.col("text").alias("snippet"))
 
 
