@@ -207,19 +207,19 @@ def unverified(cands: DataFrame) -> DataFrame:
     return cands.withColumn("_r", F.row_number().over(order)).where("_r = 1").select("offer_id", F.col("candidate").alias("product_code"))
 
 
-def candidate_offers(offers: DataFrame, skip=(), ratio: float = 0.5, max_tokens: int = 3, patterns: DataFrame | None = None, fields=("title",), for_target: bool = False) -> DataFrame:
-    """Candidates of all offers after the steps not in ``skip`` (features, ownership, patterns)."""
+def candidate_offers(offers: DataFrame, skip=(), ratio: float = 0.5, max_tokens: int = 3, patterns: DataFrame | None = None, fields=("title",), for_target: bool = False, stats: DataFrame | None = None) -> DataFrame:
+    """Candidates of all offers after the steps not in ``skip`` (features, ownership, patterns); ``stats`` are ownership counts made before."""
     strip = "features" not in skip
     prepared = offer_tokens(offers, fields, strip, for_target=for_target)
     if "ownership" not in skip:
-        prepared = keep_owned_tokens(prepared, token_ownership(offers, strip=strip), ratio)
+        prepared = keep_owned_tokens(prepared, token_ownership(offers, strip=strip) if stats is None else stats, ratio)
     cands = candidates(prepared, max_tokens)
     return cands if "patterns" in skip else filter_candidates(cands, patterns)
 
 
-def extract_codes(offers: DataFrame, search=None, *, threshold: float = 0.1, ratio: float = 0.5, max_tokens: int = 3, top_k: int = 10, fields=("title",), patterns: DataFrame | None = None, verify: str = "web", skip=(), for_target: bool = False) -> DataFrame:
+def extract_codes(offers: DataFrame, search=None, *, threshold: float = 0.1, ratio: float = 0.5, max_tokens: int = 3, top_k: int = 10, fields=("title",), patterns: DataFrame | None = None, verify: str = "web", skip=(), for_target: bool = False, stats: DataFrame | None = None) -> DataFrame:
     """Offers (offer_id, manufacturer, title, description, ...) with product_code and, if verified, code_score."""
-    cands = candidate_offers(offers, skip, ratio, max_tokens, patterns, fields, for_target)
+    cands = candidate_offers(offers, skip, ratio, max_tokens, patterns, fields, for_target, stats)
     found = unverified(cands) if verify == "none" else best_candidate(score_candidates(cands, search, top_k), threshold)
     return offers.join(found, "offer_id", "left")
 

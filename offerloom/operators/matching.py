@@ -264,18 +264,24 @@ def top_similar(offers: DataFrame, offer_id: int, k: int = 10, keys=("manufactur
     return base.join(F.broadcast(probe), "block").where("offer_id <> probe").select("offer_id", "title", token_jaccard(F.col("t"), F.col("p")).alias("sim")).orderBy(F.col("sim").desc(), "offer_id").limit(k)
 
 
-def settle(df: DataFrame, name: str = "stage") -> DataFrame:
-    """Writes a stage to the cluster's checkpoint folder and reads it again; a temporary folder only where none is set."""
+def stage_folder(spark) -> str:
+    """The cluster's checkpoint folder; a temporary one where none is set and the master is local."""
     import tempfile
 
-    spark = df.sparkSession
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         folder = tempfile.mkdtemp(prefix="stage-")
         spark.sparkContext.setCheckpointDir(folder)
-    path = f"{folder.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    return folder.rstrip("/")
+
+
+def settle(df: DataFrame, name: str = "stage") -> DataFrame:
+    """Writes a stage to the cluster's checkpoint folder and reads it again."""
+    path = f"{stage_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def connected_components(pairs: DataFrame) -> DataFrame:
