@@ -102,10 +102,10 @@ def prepared_vectors(offers: DataFrame) -> DataFrame:
     return out
 
 
-def similarity_vector(offers: DataFrame, keys=("manufacturer", "category"), code: bool = False, carry=("category",), null: float = 0.0, max_block: int | None = None) -> DataFrame:
-    """(id_a, id_b, carried_a, carried_b, measures): all pairs of blocks with their measures, in the stage of the block join."""
+def similarity_vector(offers: DataFrame, keys=("manufacturer", "category"), code: bool = False, carry=("category",), null: float = 0.0, max_block: int | None = 2048) -> DataFrame:
+    """(id_a, id_b, carried_a, carried_b, measures): all pairs of blocks with their measures, in the stage of the block join; larger blocks are cut into tiles."""
     parts = [f"{f}_{s}" for f in ("title", "description") for s in ("tokens", "grams", "weights")]
-    held = [*carry, *parts, *(["product_code"] if code else [])]
+    held = list(dict.fromkeys([*carry, *parts, *(["product_code"] if code else [])]))
     pairs = block_pairs(prepared_vectors(offers), keys, max_block, held)
     sims = {}
     for f in ("title", "description"):
@@ -245,6 +245,24 @@ def apply_strategy(pairs: DataFrame, models: DataFrame, category: str = "categor
     return out.select("id_a", "id_b", "category", score.alias("score")).withColumn("is_match", F.col("score") > 0)
 
 
+def quadratic(features) -> tuple[dict[str, Column], list[str]]:
+    """(new columns, all names): products of every two measures, so that a linear model over them is one of degree two."""
+    new = {f"{a}*{b}": F.col(a) * F.col(b) for i, a in enumerate(features) for b in list(features)[i:]}
+    return new, [*features, *new]
+
+
+def tree_decisions(sample: DataFrame, pairs: DataFrame, features, depth: int = 5, category: str = "category_a") -> DataFrame:
+    """(id_a, id_b, category, score, is_match) by one decision tree learned from the sample, whose size its selection bounds."""
+    from pyspark.ml.classification import DecisionTreeClassifier
+    from pyspark.ml.feature import VectorAssembler
+    from pyspark.ml.functions import vector_to_array
+
+    joined = VectorAssembler(inputCols=list(features), outputCol="_x")
+    model = DecisionTreeClassifier(featuresCol="_x", labelCol="label", maxDepth=depth, seed=7).fit(joined.transform(sample))
+    p = vector_to_array("probability")[1]
+    return model.transform(joined.transform(pairs)).select("id_a", "id_b", F.col(category).alias("category"), (p - 0.5).alias("score")).withColumn("is_match", F.col("score") > 0)
+
+
 def upc_strategy(offers: DataFrame) -> DataFrame:
     """Pairs of offers with equal UPC."""
     return block_pairs(offers, ("upc",)).select("id_a", "id_b")

@@ -141,13 +141,16 @@ def mllib_nb(df: DataFrame, label: str = "category", text: str = "title") -> Dat
 
 def preprocess(offers: DataFrame, dictionary: DataFrame, synonyms: DataFrame | None = None, trusted=("category",)) -> DataFrame:
     """Cleans and completes makers and predicts categories, but for attributes that are trusted as they stand."""
+    from .matching import settle
+
     out = offers
     if "manufacturer" in trusted:
         out = out.withColumn("manufacturer", F.col("manufacturer_raw"))
     else:
         out = fill_manufacturer(clean_manufacturers(out, dictionary, synonyms), dictionary)
     if "category" not in trusted:
-        nb = NaiveBayesCategorizer()
-        guess = nb.transform(out, nb.model(out))
+        # The categorizer reads the offers several times, so makers are not worked out anew for each.
+        out, nb = settle(out, "makers"), NaiveBayesCategorizer()
+        guess = nb.transform(out.where("category IS NULL"), settle(nb.model(out), "model"))
         out = out.join(guess.select("offer_id", "predicted"), "offer_id", "left").withColumn("category", F.coalesce("category", "predicted")).drop("predicted")
     return out
