@@ -26,10 +26,11 @@ def block_pairs(offers: DataFrame, keys=("manufacturer", "category"), max_block:
     """(id_a, id_b, block and carried columns of both): pairs inside blocks, id_a < id_b.
 
     ``max_block`` cuts larger blocks into tiles of about that size; every two tiles of a block meet once, in a task of their own.
+    Both sides are dealt to ``spark.sql.shuffle.partitions`` tasks: the work is in the pairs, so few bytes must not mean few tasks.
     """
     if not keys:
-        n = offers.count()
-        if n * (n - 1) // 2 > PAIR_GUARD:
+        rows = offers.count()
+        if rows * (rows - 1) // 2 > PAIR_GUARD:
             raise ValueError("unblocked pairs are for small inputs")
         base = offers.withColumn("block", F.lit(""))
     else:
@@ -37,15 +38,17 @@ def block_pairs(offers: DataFrame, keys=("manufacturer", "category"), max_block:
     cols = [F.col("offer_id"), *carry]
     a = base.select("block", *(F.col(c if isinstance(c, str) else "offer_id").alias(("id" if c is cols[0] else c) + "_a") for c in cols))
     b = base.select("block", *(F.col(c if isinstance(c, str) else "offer_id").alias(("id" if c is cols[0] else c) + "_b") for c in cols))
+    n = int(offers.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     if not max_block:
-        return a.join(b, "block").where("id_a < id_b")
+        return a.repartition(n, "block").join(b.repartition(n, "block").hint("merge"), "block").where("id_a < id_b")
     sizes = base.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / max_block).cast("int").alias("tiles"))
     tile = lambda d, i: F.pmod(F.xxhash64(i), F.col("tiles")).cast("int")
     others = F.sequence(F.lit(0), F.col("tiles") - 1)
     x = a.join(sizes, "block").withColumn("t", tile(a, "id_a")).withColumn("o", F.explode(others)).withColumn("tiles_met", F.struct(F.least("t", "o").alias("lo"), F.greatest("t", "o").alias("hi"))).withColumnRenamed("t", "t_a").drop("o", "tiles")
     y = b.join(sizes, "block").withColumn("t", tile(b, "id_b")).withColumn("o", F.explode(others)).withColumn("tiles_met", F.struct(F.least("t", "o").alias("lo"), F.greatest("t", "o").alias("hi"))).withColumnRenamed("t", "t_b").drop("o", "tiles")
     met = F.struct(F.least("t_a", "t_b").alias("lo"), F.greatest("t_a", "t_b").alias("hi"))
-    return x.join(y, ["block", "tiles_met"]).where((F.col("id_a") < F.col("id_b")) & (F.col("tiles_met") == met)).drop("t_a", "t_b", "tiles_met")
+    keys = ["block", "tiles_met"]
+    return x.repartition(n, *keys).join(y.repartition(n, *keys).hint("merge"), keys).where((F.col("id_a") < F.col("id_b")) & (F.col("tiles_met") == met)).drop("t_a", "t_b", "tiles_met")
 
 
 def block_stats(offers: DataFrame, keys=("manufacturer", "category"), reference: str | None = None) -> DataFrame:
@@ -74,9 +77,10 @@ def tfidf_weights(df: DataFrame, column: str, id: str = "offer_id") -> DataFrame
     return raw.select(id, "token", F.when(norm > 0, F.col("raw") / norm).otherwise(0.0).alias("w"))
 
 
-def tfidf_maps(df: DataFrame, column: str, id: str = "offer_id") -> DataFrame:
-    """(id, weights): one map from token to weight for each text."""
-    return tfidf_weights(df, column, id).groupBy(id).agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("token", "w")))).alias("weights"))
+def tfidf_maps(df: DataFrame, column: str, id: str = "offer_id", digest: bool = False) -> DataFrame:
+    """(id, weights): one map from token, or its 64-bit digest, to weight for each text."""
+    token = F.xxhash64("token").alias("token") if digest else F.col("token")
+    return tfidf_weights(df, column, id).groupBy(id).agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct(token, "w")))).alias("weights"))
 
 
 def map_cosine(a: Column, b: Column) -> Column:
@@ -92,27 +96,32 @@ def tfidf_cosine(pairs: DataFrame, df: DataFrame, column: str) -> DataFrame:
     return pairs.join(x, "id_a", "left").join(y, "id_b", "left").withColumn("tfidf", map_cosine(F.col("_x"), F.col("_y"))).drop("_x", "_y")
 
 
-def prepared_vectors(offers: DataFrame) -> DataFrame:
-    """Offers with the token sets, trigram sets and weight maps that pairs are compared by, made once an offer."""
+def prepared_vectors(offers: DataFrame, measures=MEASURES) -> DataFrame:
+    """Offers with what the measures compare, made once an offer: token sets, trigram sets and weight maps, each token or trigram by its 64-bit digest."""
     out = offers
+    digests = lambda words: F.transform(words, lambda w: F.xxhash64(w))
     for f in ("title", "description"):
         text = F.coalesce(F.col(f), F.lit(""))
-        out = out.withColumns({f"{f}_tokens": F.array_distinct(tokenize(text, lower=True)), f"{f}_grams": char_ngrams(text, 3)})
-        out = out.join(tfidf_maps(offers, f).withColumnRenamed("weights", f"{f}_weights"), "offer_id", "left")
+        if f"{f}_jaccard" in measures:
+            out = out.withColumn(f"{f}_tokens", digests(F.array_distinct(tokenize(text, lower=True))))
+        if f"{f}_trigram" in measures:
+            out = out.withColumn(f"{f}_grams", digests(char_ngrams(text, 3)))
+        if f"{f}_tfidf" in measures:
+            out = out.join(tfidf_maps(offers, f, digest=True).withColumnRenamed("weights", f"{f}_weights"), "offer_id", "left")
     return out
 
 
-def similarity_vector(offers: DataFrame, keys=("manufacturer", "category"), code: bool = False, carry=("category",), null: float = 0.0, max_block: int | None = None) -> DataFrame:
+def similarity_vector(offers: DataFrame, keys=("manufacturer", "category"), code: bool = False, carry=("category",), null: float = 0.0, max_block: int | None = None, measures=MEASURES) -> DataFrame:
     """(id_a, id_b, carried_a, carried_b, measures): all pairs of blocks with their measures, in the stage of the block join."""
-    parts = [f"{f}_{s}" for f in ("title", "description") for s in ("tokens", "grams", "weights")]
-    held = list(dict.fromkeys([*carry, *parts, *(["product_code"] if code else [])]))
-    pairs = block_pairs(prepared_vectors(offers), keys, max_block, held)
+    base = prepared_vectors(offers, measures)
+    parts = [c for c in base.columns if c not in offers.columns]
+    pairs = block_pairs(base, keys, max_block, list(dict.fromkeys([*carry, *parts, *(["product_code"] if code else [])])))
+    compare = {"tfidf": ("weights", map_cosine), "trigram": ("grams", trigram_dice), "jaccard": ("tokens", token_jaccard)}
     sims = {}
-    for f in ("title", "description"):
-        x = lambda s, f=f: (F.col(f"{f}_{s}_a"), F.col(f"{f}_{s}_b"))
-        sims[f"{f}_tfidf"] = F.coalesce(map_cosine(*x("weights")), F.lit(null))
-        sims[f"{f}_trigram"] = F.coalesce(trigram_dice(*x("grams")), F.lit(null))
-        sims[f"{f}_jaccard"] = F.coalesce(token_jaccard(*x("tokens")), F.lit(null))
+    for m in measures:
+        f, kind = m.split("_")
+        part, measure = compare[kind]
+        sims[m] = F.coalesce(measure(F.col(f"{f}_{part}_a"), F.col(f"{f}_{part}_b")), F.lit(null))
     if code:
         sims["code"] = code_match(F.col("product_code_a"), F.col("product_code_b"))
     return pairs.select("id_a", "id_b", "block", *(F.col(f"{c}_{s}") for c in carry for s in "ab"), *(v.alias(k) for k, v in sims.items()))
@@ -231,18 +240,20 @@ def fixed_model(spark, weights: dict[str, float], intercept: float) -> DataFrame
 def apply_strategy(pairs: DataFrame, models: DataFrame, category: str = "category_a") -> DataFrame:
     """(id_a, id_b, category, score, is_match): the category's own model, else the one with a null category.
 
-    Models are one row a category, far below any broadcast bound.
+    Models are one row a category, far below any broadcast bound; each is laid out as one weight a measure, null where it has none,
+    so that scoring is plain arithmetic. A model that names a measure which the pairs lack scores null.
     """
     names = [c for c, t in pairs.dtypes if t == "double"]
-    vector = F.map_from_arrays(F.array(*(F.lit(n) for n in names)), F.array(*(F.col(n) for n in names)))
-    own = models.where("category IS NOT NULL").select(F.col("category").alias("_c"), F.struct("features", "weights", "intercept").alias("_own"))
-    every = models.where("category IS NULL").agg(F.first(F.struct("features", "weights", "intercept")).alias("_every"))
+    weight = F.map_from_arrays("features", "weights")
+    known = F.size(F.array_except("features", F.array(*map(F.lit, names)))) == 0
+    laid = F.struct(*(F.try_element_at(weight, F.lit(n)).alias(f"w{i}") for i, n in enumerate(names)), F.when(known, F.col("intercept")).alias("b"))
+    own = models.where("category IS NOT NULL").select(F.col("category").alias("_c"), laid.alias("_own"))
+    every = models.where("category IS NULL").agg(F.first(laid).alias("_every"))
     joined = pairs.join(F.broadcast(own), pairs[category] == F.col("_c"), "left").crossJoin(F.broadcast(every))
-    m = F.coalesce("_own", "_every")
-    out = joined.select("id_a", "id_b", F.col(category).alias("category"), vector.alias("_v"), m.alias("_m")).where(F.col("_m").isNotNull())
-    values = F.transform("_m.features", lambda n: F.element_at("_v", n))
-    score = F.aggregate(F.zip_with("_m.weights", values, lambda w, v: w * v), F.lit(0.0), lambda s, x: s + x) + F.col("_m.intercept")
-    return out.select("id_a", "id_b", "category", score.alias("score")).withColumn("is_match", F.col("score") > 0)
+    out = joined.withColumn("_m", F.coalesce("_own", "_every")).where("_m IS NOT NULL")
+    part = lambda i, n: F.when(F.col(f"_m.w{i}").isNotNull(), F.col(f"_m.w{i}") * F.col(f"`{n}`")).otherwise(0.0)
+    score = sum((part(i, n) for i, n in enumerate(names)), F.lit(0.0)) + F.col("_m.b")
+    return out.select("id_a", "id_b", F.col(category).alias("category"), score.alias("score")).withColumn("is_match", F.col("score") > 0)
 
 
 def quadratic(features) -> tuple[dict[str, Column], list[str]]:

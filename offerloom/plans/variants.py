@@ -95,7 +95,7 @@ MODE_SQL = (
 def code_matcher_modes(spark, sf_dir):
     """One fixed strategy on titles with the code matcher in each of its modes."""
     o = settle(compact(coded_of(spark, sf_dir)), "offers")
-    pairs = settle(matching.similarity_vector(o, code=True, carry=("category", "product_code")), "pairs")
+    pairs = settle(matching.similarity_vector(o, code=True, carry=("category", "product_code"), measures=tuple(FIXED)), "pairs")
     base = settle(code_decisions(matching.apply_strategy(pairs, matching.fixed_model(spark, FIXED, -1.4)), pairs), "base")
     out = None
     for mode in MODES:

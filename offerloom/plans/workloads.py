@@ -449,7 +449,7 @@ FIX_SQL = f"{PAIRS}, d AS (SELECT id_a, id_b, category, ua = ub AS same, 2 * len
 
 def fixed_decisions(spark, sf_dir):
     o = compact(offers_of(spark, sf_dir))
-    return o, matching.apply_strategy(matching.similarity_vector(o), matching.fixed_model(spark, FIXED, -1.4))
+    return o, matching.apply_strategy(matching.similarity_vector(o, measures=tuple(FIXED)), matching.fixed_model(spark, FIXED, -1.4))
 
 
 @query(f"{FIX_SQL} SELECT id_a, id_b, category, round(score, 6) AS score FROM d WHERE round(score, 9) > 0")
