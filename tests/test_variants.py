@@ -46,3 +46,29 @@ def test_frozen_ownership(spark):
     new = old.limit(1).withColumn("manufacturer", F.lit("B"))
     assert codes.candidate_offers(new, stats=codes.token_ownership(old)).count() == 0
     assert codes.candidate_offers(new).count() == 1
+
+
+def test_vectors_equal_measures_of_the_texts(spark):
+    """Digests compare as the words and trigrams do; blocks cut into tiles give the same rows."""
+    o = spark.createDataFrame([(i, t, None if i == 3 else t[::-1], "m", "c") for i, t in enumerate(["red case 10", "red case 11", "", "blue case", "red red case"])], "offer_id long, title string, description string, manufacturer string, category string")
+    got = {(r.id_a, r.id_b): r for r in matching.similarity_vector(o).collect()}
+    tiled = {(r.id_a, r.id_b): r for r in matching.similarity_vector(o, max_block=2).collect()}
+    assert got == tiled and len(got) == 10
+    words = lambda t: set(t.split())
+    grams = lambda t: {f"##{t}##"[i : i + 3] for i in range(len(t) + 2)} if t else set()
+    titles = {r.offer_id: r.title for r in o.collect()}
+    for (a, b), r in got.items():
+        x, y = words(titles[a]), words(titles[b])
+        assert abs(r.title_jaccard - (len(x & y) / len(x | y) if x | y else 0)) < 1e-12
+        x, y = grams(titles[a]), grams(titles[b])
+        assert abs(r.title_trigram - (2 * len(x & y) / (len(x) + len(y)) if x or y else 0)) < 1e-12
+    plain = {(r.id_a, r.id_b): r.tfidf for r in matching.tfidf_cosine(matching.block_pairs(o).select("id_a", "id_b"), o, "title").collect()}
+    assert all(abs(plain[k] - r.title_tfidf) < 1e-12 for k, r in got.items())
+
+
+def test_scores_use_the_own_model_else_the_one_for_all(spark):
+    pairs = spark.createDataFrame([(1, 2, "a", 0.5, None), (1, 3, "b", 0.5, 2.0)], "id_a long, id_b long, category_a string, x double, y double")
+    models = spark.createDataFrame([("a", ["x"], [2.0], -0.5), (None, ["y", "x"], [1.0, 4.0], 1.0)], matching.MODEL)
+    assert {r.category: r.score for r in matching.apply_strategy(pairs, models).collect()} == {"a": 0.5, "b": 5.0}
+    unknown = spark.createDataFrame([(None, ["z"], [1.0], 0.0)], matching.MODEL)
+    assert {r.score for r in matching.apply_strategy(pairs, unknown).collect()} == {None}
