@@ -42,9 +42,10 @@ def micro_average(quality: DataFrame, group) -> DataFrame:
     return with_prf(quality.groupBy(*group).agg(*(F.sum(c).alias(c) for c in ("tp", "n_decided", "n_reference"))), "tp", "n_decided", "n_reference")
 
 
-def similarity_cdf(pairs: DataFrame, measure: str, grid, by=("category",)) -> DataFrame:
-    """(by, t, share): share of pairs whose measure is at most t."""
-    parts = [F.struct(F.lit(float(t)).alias("t"), F.avg((F.col(measure) <= t).cast("double")).alias("share")) for t in grid]
+def similarity_cdf(pairs: DataFrame, measure: str, grid, by=("category",), weight: str | None = None) -> DataFrame:
+    """(by, t, share): share of pairs whose measure is at most t; with ``weight``, each row stands for so many pairs."""
+    n = F.col(weight) if weight else F.lit(1)
+    parts = [F.struct(F.lit(float(t)).alias("t"), (F.sum(F.when(F.col(measure) <= t, n).otherwise(0)) / F.sum(n)).alias("share")) for t in grid]
     return pairs.groupBy(*by).agg(F.array(*parts).alias("x")).select(*by, F.inline("x"))
 
 
