@@ -4,8 +4,10 @@ A pair is a document labelled 1 and one labelled 0; the model learns a score who
 that the first is preferred, by logistic loss on feature differences. The cut between good and bad is the
 quantile of the training scores at the share of bad labels; scores are mapped to 0..1 so that it lies at 0.3.
 
-At most ``TRAINING_ROWS`` labelled documents, drawn by a hash of the id, are learned from: a documented bound
-whatever the input's size. Every text is scored whole.
+Every labelled document is learned from. All pairs of both labels would grow with the square of the input, so documents
+are dealt to groups of about ``GROUP`` by a hash of the id, and each is compared with all of the other label in its group;
+groups are fewer where a label is rare, so that each holds about ``LEAST`` of it. Mean, spread, gradient and curvature
+are sums over all groups, and the cut is found in counts of all scores. Every text is scored whole.
 
 Defined cases: null and empty texts have the features of no words; null or other labels than 0 and 1 are
 not learned from; documents labelled twice count twice; without labels of both kinds every score is 0.5; repeated
@@ -23,11 +25,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .batches import listed, runs
-from .stage import has, ready
+from .stage import has, ready, scratch, settle
 from .words import hash_words
 
-TRAINING_ROWS = 12_000
-PAIRS = 60_000
+GROUP = 2_048
+LEAST = 32
+BINS = 4_096
 CUT = 0.3
 MARKS = (b"#*$%&", b"|", b"<>", b"!", b"?.", b",;:", b"0123456789", b"@/_=+~^\\{}[]")
 
@@ -76,9 +79,19 @@ def features(texts: list[bytes]) -> np.ndarray:
     return np.stack(columns, axis=1)
 
 
+WIDTH = features([b""]).shape[1]
+
+
 def featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for rows, texts in runs(batches):
-        yield pa.RecordBatch.from_arrays([rows.column("quality").cast(pa.int64()), listed(list(features(texts)), pa.float64())], ["quality", "x"])
+        yield pa.RecordBatch.from_arrays([rows.column("doc_id"), listed(list(features(texts)), pa.float64())], ["doc_id", "x"])
+
+
+def packed(group: pa.Table) -> pa.Table:
+    """A group as one row: the features of its good and of its bad documents, as bytes."""
+    group = group.sort_by([("doc_id", "ascending")])
+    x, y = np.array(group["x"].to_pylist(), dtype=float), group["quality"].to_numpy()
+    return pa.table({"good": [x[y == 1].tobytes()], "bad": [x[y == 0].tobytes()]})
 
 
 @dataclass(frozen=True)
@@ -99,28 +112,88 @@ class Ranking:
         return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def learn(x: np.ndarray, y: np.ndarray, pairs: int = PAIRS, penalty: float = 1e-4, rounds: int = 40, seed: int = 11) -> Ranking | None:
-    """Newton steps on the pairwise logistic loss."""
-    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
-    if not len(good) or not len(bad):
-        return None
-    mean, spread = x.mean(axis=0), x.std(axis=0) + 1e-9
-    z = np.clip((x - mean) / spread, -6, 6)
-    draw = np.random.default_rng(seed)
-    d = z[draw.choice(good, pairs)] - z[draw.choice(bad, pairs)]
-    w = np.zeros(z.shape[1])
+def total(groups: DataFrame, part) -> np.ndarray:
+    """The sum of ``part(good, bad)`` over all groups."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = None
+        for batch in batches:
+            for good, bad in zip(batch.column("good"), batch.column("bad"), strict=True):
+                got = part(*(np.frombuffer(v.as_py()).reshape(-1, WIDTH) for v in (good, bad)))
+                out = got if out is None else out + got
+        if out is not None:
+            yield pa.RecordBatch.from_arrays([listed([out], pa.float64())], ["v"])
+
+    return np.sum([r["v"] for r in groups.mapInArrow(run, "v array<double>").collect()], axis=0)  # one short row a task
+
+
+def pair_sums(good: np.ndarray, bad: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """(pairs, gradient, curvature) of the logistic loss over all pairs of a good and a bad document."""
+    out = np.zeros(1 + len(w) + len(w) ** 2)
+    for i in range(0, len(good), GROUP):  # a group with a rare label may be large
+        a = good[i : i + GROUP]
+        for j in range(0, len(bad), GROUP):
+            b = bad[j : j + GROUP]
+            p = 1 / (1 + np.exp(np.clip((a @ w)[:, None] - (b @ w)[None, :], -40, 40)))
+            q = p * (1 - p)
+            cross = a.T @ q @ b
+            curve = (a * q.sum(axis=1)[:, None]).T @ a + (b * q.sum(axis=0)[:, None]).T @ b - cross - cross.T
+            out += np.concatenate([[p.size], p.sum(axis=1) @ a - p.sum(axis=0) @ b, curve.ravel()])
+    return out
+
+
+def nth(groups: DataFrame, score, rank: int, lo: float, hi: float) -> float:
+    """The score of that rank, from 0, by counts in ever finer bins."""
+    for _ in range(4):
+        edges = np.linspace(lo, hi, BINS + 1)
+
+        def counts(good, bad, edges=edges):
+            return np.bincount(np.searchsorted(edges, score(np.concatenate([good, bad])), side="right"), minlength=BINS + 2).astype(float)
+
+        at = int(np.searchsorted(np.cumsum(total(groups, counts)), rank, side="right"))
+        lo, hi = edges[min(max(at, 1), BINS) - 1], edges[min(max(at, 1), BINS)]
+        if hi - lo <= 1e-12 * max(1.0, abs(hi)):
+            break
+    return float((lo + hi) / 2)
+
+
+def quantile(groups: DataFrame, score, share: float, lo: float, hi: float, rows: int) -> float:
+    """The score that ``share`` of all documents lie below, between the two next to it."""
+    rank = int(share * (rows - 1))
+    a, b = nth(groups, score, rank, lo, hi), nth(groups, score, min(rank + 1, rows - 1), lo, hi)
+    return a + (b - a) * (share * (rows - 1) - rank)
+
+
+def learn(groups: DataFrame, penalty: float = 1e-4, rounds: int = 40) -> Ranking:
+    """Newton steps on the pairwise logistic loss over all groups."""
+    sums = total(groups, lambda g, b: np.concatenate([[len(g), len(b)], g.sum(axis=0) + b.sum(axis=0)]))
+    rows, mean = int(sums[0] + sums[1]), sums[2:] / sums[:2].sum()
+    spread = np.sqrt(total(groups, lambda g, b: ((g - mean) ** 2).sum(axis=0) + ((b - mean) ** 2).sum(axis=0)) / rows) + 1e-9
+    standard = lambda x: np.clip((x - mean) / spread, -6, 6)
+    w = np.zeros(WIDTH)
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(np.clip(d @ w, -40, 40)))
-        gradient = d.T @ p / pairs - penalty * w
-        curve = (d * (p * (1 - p))[:, None]).T @ d / pairs + (penalty + 1e-6) * np.eye(len(w))
+        got = total(groups, lambda g, b, w=w: pair_sums(standard(g), standard(b), w))
+        pairs = max(got[0], 1.0)
+        gradient = got[1 : 1 + WIDTH] / pairs - penalty * w
+        curve = got[1 + WIDTH :].reshape(WIDTH, WIDTH) / pairs + (penalty + 1e-6) * np.eye(WIDTH)
         step = np.linalg.solve(curve, gradient)
         step *= min(1.0, 2.0 / (np.linalg.norm(step) + 1e-12))
         w = w + step
         if np.linalg.norm(step) < 1e-5:
             break
-    s = z @ w
-    cut = float(np.quantile(s, len(bad) / (len(bad) + len(good))))
-    return Ranking(mean, spread, w, cut, float(1 / (s.std() + 1e-9)) * 2)
+
+    def score(x):
+        return standard(x) @ w
+
+    def moments(g, b):
+        s = score(np.concatenate([g, b]))
+        return np.array([s.sum(), (s**2).sum()])
+
+    # The widest score that clipped features allow bounds all scores.
+    most = 6 * float(np.abs(w).sum()) + 1e-9
+    first, second = total(groups, moments) / rows
+    cut = quantile(groups, score, sums[1] / rows, -most, most, rows)
+    return Ranking(mean, spread, w, cut, float(1 / (np.sqrt(max(second - first**2, 0.0)) + 1e-9)) * 2)
 
 
 def scoring(ranking: Ranking | None):
@@ -133,17 +206,22 @@ def scoring(ranking: Ranking | None):
     return run
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = TRAINING_ROWS) -> Ranking | None:
-    """Learns from the labelled rows given; ``labels`` has doc_id and quality."""
+def train(docs: DataFrame, labels: DataFrame) -> Ranking | None:
+    """Learns from all labelled rows given; ``labels`` has doc_id and quality."""
     has(docs, "doc_id", "text")
     has(labels, "doc_id", "quality")
-    ready(docs.sparkSession)
-    usable = labels.where("doc_id IS NOT NULL AND quality IN (0, 1)").select("doc_id", "quality")
-    drawn = usable.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(rows)
-    got = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").select("text", "quality").mapInArrow(featured, "quality long, x array<double>").collect()  # ``rows`` at most, for distinct ids
-    if not got:
-        return None
-    return learn(np.array([r["x"] for r in got]), np.array([r["quality"] for r in got]))
+    spark = docs.sparkSession
+    ready(spark)
+    usable = labels.where("doc_id IS NOT NULL AND quality IN (0, 1)").select("doc_id", F.col("quality").cast("int").alias("quality"))
+    with scratch(spark):
+        x = docs.select("doc_id", "text").mapInArrow(featured, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, x array<double>")
+        every = settle(x.join(usable, "doc_id"), "labelled")
+        n = {r["quality"]: r["n"] for r in every.groupBy("quality").agg(F.count(F.lit(1)).alias("n")).collect()}
+        if len(n) < 2:
+            return None
+        groups = max(1, min(-(-sum(n.values()) // GROUP), min(n.values()) // LEAST))
+        dealt = every.withColumn("g", F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(groups)))
+        return learn(settle(dealt.groupBy("g").applyInArrow(packed, "good binary, bad binary"), "groups"))
 
 
 def scored(docs: DataFrame, ranking: Ranking | None) -> DataFrame:

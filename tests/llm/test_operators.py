@@ -348,3 +348,37 @@ def test_quality_model_edges(spark):
     d = spark.createDataFrame([(1, "a b", 0.3), (1, "a b", 0.4), (None, None, None)], "doc_id long, text string, score double")
     labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
     assert quality_model.digest(d, labels).count() == 3 and quality_model.digest(d.limit(0), labels).count() == 0
+
+
+def test_quality_model_learns_from_every_label(spark):
+    rng = random.Random(3)
+    d = spark.createDataFrame([(i, " ".join(rng.choice(["word", "thing", "#$%", "A1"] if i % 3 else ["prose", "of", "some", "kind"]) for _ in range(40))) for i in range(400)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(400)], "doc_id long, quality int")
+    rows = d.join(labels, "doc_id").orderBy("doc_id").collect()
+    x = quality_model.features([r.text.encode() for r in rows])
+    whole = quality_model.train(d, labels)
+    # The first word pair of a text depends on the text before it in its batch.
+    assert np.allclose(whole.mean, x.mean(axis=0), rtol=0.05, atol=0.01)
+    assert abs(whole.cut - np.quantile(whole.raw(x), np.mean([1 - r.quality for r in rows]))) < np.ptp(whole.raw(x)) / 20
+
+
+def test_quality_model_pair_sums():
+    rng = np.random.default_rng(5)
+    a, b, w = rng.normal(size=(7, 4)), rng.normal(size=(5, 4)), rng.normal(size=4)
+    d = (a[:, None] - b[None, :]).reshape(-1, 4)
+    p = 1 / (1 + np.exp(d @ w))
+    got = quality_model.pair_sums(a, b, w)
+    assert got[0] == 35 and np.allclose(got[1:5], d.T @ p) and np.allclose(got[5:].reshape(4, 4), (d * (p * (1 - p))[:, None]).T @ d)
+
+
+def test_quality_model_beyond_the_old_bound(spark):
+    from pyspark.sql import Row
+
+    n = 12_200
+    d = spark.range(n).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 2 == 0, "plain words of prose here").otherwise("#$% #$% 1 2 3 !!").alias("text"))
+    labels = spark.range(n).select(F.col("id").alias("doc_id"), (F.col("id") % 2 == 0).cast("int").alias("quality"))
+    extra = spark.createDataFrame([Row(doc_id=n + i, text="x " * 5000) for i in range(2)])
+    more = labels.unionAll(spark.createDataFrame([(n, 1), (n + 1, 1)], "doc_id long, quality int"))
+    every = quality_model.train(d.unionAll(extra.select("doc_id", "text")), more)
+    x = quality_model.features([b"plain words of prose here"] * (n // 2) + [b"#$% #$% 1 2 3 !!"] * (n // 2) + [b"x " * 5000] * 2)
+    assert np.allclose(every.mean, x.mean(axis=0), rtol=1e-3, atol=0)
