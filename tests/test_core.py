@@ -37,10 +37,19 @@ def test_ownership_boundary(spark):
 
 
 def test_worked_example(spark):
+    o = spark.createDataFrame([(1, "Hahnel HL-XF51 7.2V 680mAh for Sony NP-FF51", "Hahnel")], "offer_id long, title string, manufacturer string").withColumn("description", F.lit(None).cast("string"))
+    hits = spark.createDataFrame([("HL-XF51", 1, "Hahnel HL-XF51 battery"), ("HL-XF51", 2, "battery by Hahnel, HL-XF51"), ("NP-FF51", 1, "Sony NP-FF51 camcorder battery"), ("NP-FF51", 2, "NP-FF51 InfoLithium")], "query string, rank int, snippet string")
+    got = codes.extract_codes(o, codes.ReplayTable(hits), top_k=2, skip={"ownership"}).select("product_code", "code_score")
+    assert [tuple(r) for r in got.collect()] == [("HL-XF51", 1.0)]
+
+
+@pytest.mark.parametrize("name", ["extract_codes_example", "extract_codes_example_ownership"])
+def test_worked_examples_read_tables(spark, name):
+    from offerloom.plans import variants  # noqa: F401
     from offerloom.plans.registry import QUERIES
-    import offerloom.plans.workloads  # noqa: F401
 
-    assert [tuple(r) for r in QUERIES["extract_codes_example"](spark, "").collect()] == [("HL-XF51", 1.0)]
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, "/tmp/no-such-folder").count()
 
 
 def test_pattern_induction(spark):
