@@ -7,8 +7,12 @@ from offerloom.plans.registry import QUERIES
 
 
 def test_worked_example_with_ownership(spark):
-    got = {(r.candidate, r.score, r.is_code) for r in QUERIES["extract_codes_example_ownership"](spark, "").collect() if r.offer_id == 1}
-    assert got == {("HL-XF51", 1.0, True), ("NP-FF51", 0.0, False), ("HL-XF51 NP-FF51", 0.0, False)}
+    titles = [(1, "Hahnel HL-XF51 7.2V 680mAh for Sony NP-FF51", "Hahnel"), (2, "Hahnel charger for cameras", "Hahnel"), (3, "Sony case for cameras", "Sony"), (4, "Brixano strap for cameras", "Brixano"), (5, "Sony camera bag", "Sony")]
+    o = spark.createDataFrame(titles, "offer_id long, title string, manufacturer string").withColumn("description", F.lit(None).cast("string"))
+    hits = spark.createDataFrame([("HL-XF51", 1, "Hahnel HL-XF51 battery"), ("HL-XF51", 2, "battery by Hahnel, HL-XF51"), ("NP-FF51", 1, "Sony NP-FF51 camcorder battery"), ("NP-FF51", 2, "NP-FF51 InfoLithium")], "query string, rank int, snippet string")
+    scored = codes.score_candidates(codes.candidate_offers(o), codes.ReplayTable(hits), top_k=2)
+    best = {r.offer_id: r.product_code for r in codes.best_candidate(scored).collect()}
+    assert {(r.candidate, r.score, best.get(1) == r.candidate) for r in scored.collect() if r.offer_id == 1} == {("HL-XF51", 1.0, True), ("NP-FF51", 0.0, False), ("HL-XF51 NP-FF51", 0.0, False)}
 
 
 def test_code_modes(spark):
