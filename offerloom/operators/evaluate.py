@@ -6,7 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .codes import with_prf
+from .codes import copied, with_prf
+from .matching import settle
 
 
 def n_pairs(n) -> Column:
@@ -33,6 +34,27 @@ def match_quality(decisions: DataFrame, reference: DataFrame, by: str = "categor
     return with_prf(both, "tp", "n_decided", "n_reference")
 
 
+def pairs_of_groups(rows: DataFrame, group, by: str, name: str) -> DataFrame:
+    """(by, name): how many pairs the groups of (offer_id, group, by) hold, counted for the ``by`` of the smaller id; null groups hold none.
+
+    Pairs are not made: a group with one ``by`` is counted by its size, the others by how many ids follow each id.
+    """
+    known = rows.dropna(subset=list(group))
+    cells = settle(known.groupBy(*group, by).agg(F.count(F.lit(1)).alias("n")), "cells")
+    mixed = copied(cells.groupBy(*group).agg(F.count(F.lit(1)).alias("k")).where("k > 1").select(*group), "mixed")
+    sizes = cells.join(mixed, list(group), "left_anti").select(by, n_pairs("n").alias(name))
+    after = F.row_number().over(Window.partitionBy(*group).orderBy(F.col("offer_id").desc())) - 1
+    ranked = known.join(mixed, list(group), "left_semi").select(by, after.cast("long").alias(name))
+    return sizes.unionAll(ranked).groupBy(by).agg(F.sum(name).alias(name))
+
+
+def key_quality(offers: DataFrame, keys, cluster: str, by: str = "category") -> DataFrame:
+    """What ``match_quality`` gives for all pairs of offers with equal keys, by counts."""
+    got = pairs_of_groups(offers, keys, by, "n_decided").join(pairs_of_groups(offers, [*keys, cluster], by, "tp"), by, "left")
+    true = offers.groupBy(by, cluster).agg(F.count(F.lit(1)).alias("n")).groupBy(by).agg(F.sum(n_pairs("n")).alias("n_reference"))
+    return with_prf(true.join(got, by, "left").na.fill(0, ["n_decided", "tp"]), "tp", "n_decided", "n_reference")
+
+
 def macro_average(quality: DataFrame, group) -> DataFrame:
     """Mean F of categories; null F counts as 0."""
     return quality.groupBy(*group).agg(F.avg(F.coalesce("f", F.lit(0.0))).alias("avg_f"), F.count(F.lit(1)).alias("n_categories"))
