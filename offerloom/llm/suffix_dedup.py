@@ -42,6 +42,8 @@ BLOCK = 35
 SHARD_STRINGS = 6000
 #: Cores with more different blocks than this are halved.
 GROUP_STRINGS = 4000
+#: Bytes of texts taken at once: some twenty words a byte are held for them, and a worker keeps what it once had.
+RUN = 1 << 18
 PLACES = "doc_id long, key int, at array<int>, low array<int>, high array<int>, anchor array<long>, around array<long>"
 STRINGS = "around long, n long, lo array<int>, hi array<int>, core array<long>, whole array<long>, left array<binary>, right array<binary>"
 #: The code that stands for a core.
@@ -104,7 +106,7 @@ def anchors_of(texts: list[bytes], span: int) -> list[tuple[np.ndarray, ...]]:
 def placed(span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         release()
-        for rows, texts in runs(batches):
+        for rows, texts in runs(batches, RUN):
             at = [i for i, t in enumerate(texts) if len(t) >= span]
             if not at:
                 continue
@@ -244,7 +246,7 @@ def strings_of(span: int):
     slack = span - ANCHOR
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in runs(batches):
+        for rows, texts in runs(batches, RUN):
             spots = rows.column("spots").combine_chunks() if hasattr(rows.column("spots"), "combine_chunks") else rows.column("spots")
             flat = spots.flatten()
             column = lambda c: flat.field(c).to_numpy(zero_copy_only=False).astype(np.int64)  # noqa: E731, B023

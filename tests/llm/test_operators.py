@@ -4,6 +4,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -258,6 +259,21 @@ def test_suffix_dedup_clashing_columns(spark):
     assert {r.doc_id: r.n_bytes for r in suffix_dedup.remove(d).collect()} == {1: len(t), 2: len(t), 3: 5}
 
 
+def test_suffix_dedup_worker_memory():
+    """A worker holds the arrays of few bytes at once, however many short texts a batch has."""
+    import tracemalloc
+
+    texts = [prose(150) for _ in range(3000)]
+    rows = pa.RecordBatch.from_arrays([pa.array(range(3000), pa.int64()), pa.array([0] * 3000, pa.int32()), pa.array(texts)], ["doc_id", "key", "text"])
+    tracemalloc.start()
+    try:
+        got = sum(b.num_rows for b in suffix_dedup.placed(200)(iter([rows])))
+        most = tracemalloc.get_traced_memory()[1] / 1e6
+    finally:
+        tracemalloc.stop()
+    assert got == len(texts) and most < 60
+
+
 def test_html_broken_markup():
     """Broken, nested and long pages end quickly and never raise; marks of labels in pages mean nothing."""
     import time
